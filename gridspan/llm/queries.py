@@ -7,10 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import block_ann, exact_dedup, packing, secret_scan, source_mix
+from . import block_ann, exact_dedup, ngram_join, packing, secret_scan, source_mix
 from .common import documents
 
 
+def op1_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.joined(documents(spark, sf_dir))
+
+
 def op3_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_groups(documents(spark, sf_dir)).select("doc_id", "keep_id", "group_size", "kept", F.col("digest").alias("text_sha256"))
 
@@ -36,7 +40,7 @@ def op9_window_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op3_exact_dedup, op4_source_mix, op5_secret_scan, op6_block_ann, op9_window_packing)
+    f.__name__: f for f in (op1_ngram_join, op3_exact_dedup, op4_source_mix, op5_secret_scan, op6_block_ann, op9_window_packing)
 }
 
 ORACLE_SQL: dict[str, str] = {

@@ -59,16 +59,19 @@ def remove(spark: SparkSession, *frames: DataFrame) -> None:
                 p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
 
 
-def with_row_id(df: DataFrame, name: str = "_row") -> DataFrame:
-    """Add a stable identity of each stored row (file and position), also where doc_id repeats or is null.
-
-    Frames that don't come straight from Parquet files are written to the shared folder first.
-    """
-    place = F.concat_ws(":", F.xxhash64("_metadata.file_path").cast("string"), F.col("_metadata.file_name"), F.col("_metadata.row_index").cast("string"))
+def stored(df: DataFrame) -> DataFrame:
+    """df itself if it comes straight from Parquet files, else a copy of it in the shared folder."""
     try:
-        return df.select("*", place.alias(name))
+        df.select("_metadata.row_index")
+        return df
     except AnalysisException:
-        return materialize(df, "rows").select("*", place.alias(name))
+        return materialize(df, "rows")
+
+
+def with_row_id(df: DataFrame, name: str = "_row") -> DataFrame:
+    """Add a stable identity of each stored row (file and position), also where doc_id repeats or is null."""
+    place = F.concat_ws(":", F.xxhash64("_metadata.file_path").cast("string"), F.col("_metadata.file_name"), F.col("_metadata.row_index").cast("string"))
+    return stored(df).select("*", place.alias(name))
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:

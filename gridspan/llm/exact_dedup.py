@@ -18,7 +18,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, scratch, with_row_id
+from .common import materialize, scratch, stored, with_row_id
 
 ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 STREAM_CONF = {
@@ -95,7 +95,7 @@ def differing(docs: DataFrame, state: DataFrame, digest: Callable[[Column], Colu
 
 def exact_groups(docs: DataFrame, digest: Callable[[Column], Column] = sha256, files_per_batch: int | None = None) -> DataFrame:
     """One row per document: doc_id, locator, digest, keep_id, keep_at, group_size, kept."""
-    spark = docs.sparkSession
+    docs = stored(docs)
     rows = materialize(content_rows(docs, digest), "dedup-rows")
     if not rows.inputFiles() or rows.isEmpty():
         return rows.select("doc_id", "locator", "digest", F.col("doc_id").alias("keep_id"), F.col("locator").alias("keep_at"), F.lit(1).cast("long").alias("group_size"), F.lit(True).alias("kept"))
@@ -114,5 +114,6 @@ def exact_groups(docs: DataFrame, digest: Callable[[Column], Column] = sha256, f
 
 def drop_copies(docs: DataFrame) -> DataFrame:
     """The rows of docs that stay, with all their columns."""
+    docs = stored(docs)
     gone = exact_groups(docs).where("not kept").select(F.col("locator").alias("_row"))
     return with_row_id(docs).join(gone, "_row", "left_anti").select(*docs.columns)

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import block_ann, exact_dedup, ngram_join, packing, secret_scan, source_mix
+from . import block_ann, exact_dedup, ngram_join, packing, secret_scan, source_mix, suffix_repeats
 from .common import documents
 
 
@@ -35,12 +35,17 @@ def op6_block_ann(spark: SparkSession, sf_dir: str) -> DataFrame:
     return block_ann.nearest(spark.read.parquet(f"{sf_dir}/embeddings.parquet"), F.col("id") % 20 == 0, 20)
 
 
+def op8_suffix_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = suffix_repeats.removed(documents(spark, sf_dir))
+    return found.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op9_window_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed(documents(spark, sf_dir))
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_ngram_join, op3_exact_dedup, op4_source_mix, op5_secret_scan, op6_block_ann, op9_window_packing)
+    f.__name__: f for f in (op1_ngram_join, op3_exact_dedup, op4_source_mix, op5_secret_scan, op6_block_ann, op8_suffix_repeats, op9_window_packing)
 }
 
 ORACLE_SQL: dict[str, str] = {

@@ -165,7 +165,7 @@ def narrowed(rule: Rule) -> Rule:
 
 def scan(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RULES) -> DataFrame:
     """doc_id and one column per rule's kind: array<struct<start, end>>."""
-    texts = with_row_id(docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")))
+    texts = with_row_id(docs.select("doc_id", "text")).withColumn("text", F.coalesce("text", F.lit("")))
     queries = {r.kind: trigram_query(r.pattern, r.any_case) for r in rules}
     none = F.array().cast("array<struct<start:bigint,end:bigint>>")
     everywhere = [r for r in rules if queries[r.kind] is None]

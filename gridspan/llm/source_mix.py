@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, mix64, with_row_id, word_counts
+from .common import materialize, mix64, stored, with_row_id, word_counts
 
 WEIGHTS = (5.0, 2.0, 1.0)
 SHARE = 1.5
@@ -153,6 +153,7 @@ def mixed(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float =
 
 def repeat_by_mix(docs: DataFrame, **options) -> DataFrame:
     """docs with each row as often as the mix takes it."""
+    docs = stored(docs)
     copies = mixed(docs, **options).where("copies > 0").select(F.col("row").alias("_row"), "copies")
     held = with_row_id(docs).join(copies, "_row")
     return held.select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("_copy")).drop("_copy")

@@ -7,14 +7,20 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import block_ann, exact_dedup, ngram_join, packing, secret_scan, source_mix, suffix_repeats
-from .common import documents
+from . import block_ann, exact_dedup, language_id, ngram_join, packing, quality_cnn, secret_scan, source_mix, suffix_repeats, toxicity
+from .common import documents, in_training, is_held_out
 
 
 def op1_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.joined(documents(spark, sf_dir))
 
 
+def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/labels.parquet")
+    model = toxicity.fit(*toxicity.sample(docs, labels, "toxic", in_training("doc_id", 5, 0), toxicity.SAMPLE_DOCS))
+    return toxicity.scored(docs, model).select("doc_id", is_held_out("doc_id", 5, 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+
+
 def op3_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_groups(documents(spark, sf_dir)).select("doc_id", "keep_id", "group_size", "kept", F.col("digest").alias("text_sha256"))
 
@@ -35,6 +41,12 @@ def op6_block_ann(spark: SparkSession, sf_dir: str) -> DataFrame:
     return block_ann.nearest(spark.read.parquet(f"{sf_dir}/embeddings.parquet"), F.col("id") % 20 == 0, 20)
 
 
+def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    content = language_id.learned(docs, in_training("doc_id", 3, 1))
+    return language_id.identified(docs, content).select("doc_id", is_held_out("doc_id", 3, 1).alias("held_out"), "lang_pred", "score", "rejected")
+
+
 def op8_suffix_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = suffix_repeats.removed(documents(spark, sf_dir))
     return found.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
@@ -44,8 +56,35 @@ def op9_window_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed(documents(spark, sf_dir))
 
 
+def op10_quality_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    net = quality_network(spark, docs, sf_dir)
+    return quality_cnn.scored(docs, net).select("doc_id", is_held_out("doc_id", 5, 0).alias("held_out"), "score", (F.col("score") >= QUALITY_LEAST).cast("int").alias("predicted"))
+
+
+#: Least probability of a document that is kept.
+QUALITY_LEAST = 0.3
+
+
+def quality_network(spark: SparkSession, docs: DataFrame, sf_dir: str) -> quality_cnn.Network:
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    return quality_cnn.fit(*toxicity.sample(docs, labels, "quality", in_training("doc_id", 5, 0), quality_cnn.SAMPLE_DOCS))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_ngram_join, op3_exact_dedup, op4_source_mix, op5_secret_scan, op6_block_ann, op8_suffix_repeats, op9_window_packing)
+    f.__name__: f
+    for f in (
+        op1_ngram_join,
+        op2_toxicity,
+        op3_exact_dedup,
+        op4_source_mix,
+        op5_secret_scan,
+        op6_block_ann,
+        op7_language_id,
+        op8_suffix_repeats,
+        op9_window_packing,
+        op10_quality_cnn,
+    )
 }
 
 ORACLE_SQL: dict[str, str] = {

@@ -16,6 +16,7 @@ from __future__ import annotations
 import bisect
 import heapq
 import itertools
+import os
 import zlib
 from collections.abc import Iterator
 
@@ -27,19 +28,29 @@ from pyspark.sql import functions as F
 
 WINDOW, END_ID = 4096, 2
 #: Expected pieces of a group; rows of a batch that are encoded at once.
-GROUP, SLICE_ROWS = 2048, 2048
+GROUP, SLICE_ROWS = 2048, 1024
 #: Distinct words whose ids a worker remembers.
-REMEMBERED = 700_000
+REMEMBERED = 250_000
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 PLACED = f"{PIECES}, sequence_id long, offset long"
 
 
+def _visible() -> dict[int, str]:
+    """Bytes (as Latin-1 characters) to the characters that stand for them in byte-level vocabularies."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    hidden = [b for b in range(256) if b not in set(plain)]
+    return {b: chr(b) for b in plain} | {b: chr(256 + k) for k, b in enumerate(hidden)}
+
+
+VISIBLE = _visible()
+
+
 class WordEncoder:
     """Ids of texts through the ids of their words.
 
     The vocabulary's splitter never joins across ASCII white space, so a text's ids are those of
     its words in order. A worker encodes each distinct word once and remembers a bounded number of
-    them; words beyond that are encoded once for each batch of rows.
+    them, over all its tasks; words beyond that are encoded once for each batch of rows.
     """
 
     def __init__(self, path: str):
@@ -49,9 +60,30 @@ class WordEncoder:
         self.numbers: dict[str, int] = {}
         self.flat, self.starts = np.zeros(0, np.uint32), np.zeros(1, np.int64)
 
+    def _ids(self, words: list[str]) -> list[list[int]]:
+        """Letters of the Latin alphabets go straight to the vocabulary's merges; others by the whole tokenizer."""
+        merges, out, others = self.tokenizer.model.tokenize, [], []
+        for k, w in enumerate(words):
+            if w.isalpha() and (w.isascii() or (max(w) < "\u0180" and "\u0130" not in w)):
+                out.append([t.id for t in merges(w.lower().encode().decode("latin-1").translate(VISIBLE))])
+            else:
+                out.append([])
+                others.append(k)
+        for a in range(0, len(others), 8192):
+            some = others[a : a + 8192]
+            for k, e in zip(some, self.tokenizer.encode_batch_fast([words[k] for k in some], add_special_tokens=False), strict=True):
+                out[k] = e.ids
+        return out
+
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of the texts, end to end, and the number of ids of each text."""
-        split = pc.ascii_split_whitespace(texts.cast(pa.large_string()).fill_null(""))
+        if texts.offset:  # Arrow's ascii_lower misreads some slices
+            texts = texts.take(pa.array(np.arange(len(texts))))
+        texts = texts.cast(pa.large_string()).fill_null("")
+        # without apostrophes and special tokens, case and signs at a word's end don't change how its letters split
+        simple = pc.invert(pc.match_substring_regex(texts, "['<]"))
+        spread = pc.replace_substring_regex(pc.ascii_lower(texts), r"([a-z])([.,])(\s|$)", r"\1 \2\3")
+        split = pc.ascii_split_whitespace(pc.if_else(simple, spread, texts))
         per_text = pc.list_value_length(split).to_numpy(zero_copy_only=False).astype(np.int64)
         coded = split.flatten().dictionary_encode()
         words = coded.dictionary.to_pylist()
@@ -59,7 +91,7 @@ class WordEncoder:
         flat, starts, lacking = self.flat, self.starts, np.flatnonzero(number < 0)
         if len(lacking):
             fresh = [words[k] for k in lacking.tolist()]
-            lists = [e.ids for e in self.tokenizer.encode_batch_fast(fresh, add_special_tokens=False)]
+            lists = self._ids(fresh)
             sizes = np.fromiter(map(len, lists), np.int64, len(lists))
             number[lacking] = np.arange(len(fresh)) + len(starts) - 1
             flat = np.concatenate([flat, np.fromiter(itertools.chain.from_iterable(lists), np.uint32, int(sizes.sum()))])
@@ -75,11 +107,22 @@ class WordEncoder:
         return ids, np.diff(np.concatenate([[0], ends])[word_at])
 
 
+_encoders: dict[str, WordEncoder] = {}
+
+
+def worker_encoder(path: str) -> WordEncoder:
+    """One encoder per worker process, kept from task to task."""
+    os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # the cores belong to Spark's tasks
+    if path not in _encoders:
+        _encoders[path] = WordEncoder(path)
+    return _encoders[path]
+
+
 def cut(tokenizer_path: str, window: int, end_id: int):
     """Kernel: texts to pieces of at most ``window`` ids, with the checksum of each."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = WordEncoder(tokenizer_path)
+        encoder = worker_encoder(tokenizer_path)
         for b in batches:
             for lo in range(0, len(b), SLICE_ROWS):
                 part = b.slice(lo, SLICE_ROWS)

@@ -52,11 +52,9 @@ def minus(column: str, h: np.ndarray) -> Column:
 def orthogonalise(frame: DataFrame, m: int) -> tuple[DataFrame, np.ndarray, float]:
     """(frame with y orthogonal to the basis, coefficients, norm of y): Gram-Schmidt applied twice."""
     h, _ = dots(frame, m)
-    once = materialize(frame.withColumn("y", minus("y", h)), "gs")
-    g, _ = dots(once, m)
-    twice = once.withColumn("y", minus("y", g))
-    _, s = dots(twice, 0)
-    return twice, h + g, float(np.sqrt(max(s, 0.0)))
+    g, s = dots(frame.withColumn("y", minus("y", h)), m)
+    # the basis is orthonormal, so the second pass takes exactly g off the norm
+    return frame.withColumn("y", minus("y", h + g)), h + g, float(np.sqrt(max(s - float(g @ g), 0.0)))
 
 
 def rotate(basis: DataFrame, s: np.ndarray) -> DataFrame:

@@ -74,7 +74,16 @@ def with_row_id(df: DataFrame, name: str = "_row") -> DataFrame:
     return stored(df).select("*", place.alias(name))
 
 
+#: Rows of an Arrow batch of whole texts: bounds what JVM and worker hold of them at once.
+BATCH_ROWS = 2000
+
+
+def small_batches(spark: SparkSession) -> None:
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 

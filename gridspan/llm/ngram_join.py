@@ -7,8 +7,8 @@
    n // 5 + 1 first shingles of any common order, so a point goes to the bucket of each of these.
    The order puts shingles first that are rare in the corpus (counted over all documents in a
    table of fixed size); any order loses no pair.
-4. In each bucket every point is first paired with the bucket's smallest one, so that a group of
-   near copies links up through a number of pairs linear in its size.
+4. In each bucket every point is first paired with the bucket's smallest one and with those right
+   before it, so that a group of near copies links up through pairs linear in its size.
 5. Buckets that still hold points of different components are indexed by R-trees over the count
    vectors. Pairs of nodes whose bound misses the required overlap, or that lie in one component
    already, are cut; the rest is descended to pairs of points.
@@ -33,16 +33,33 @@ from .components import components
 from .shingles import shingle_sets
 
 #: Groups of the count vectors, cells of the frequency table, points of an R-tree leaf and children of a node.
-GROUPS, CELLS, LEAF, FAN = 64, 1 << 18, 16, 8
+GROUPS, CELLS, LEAF, FAN = 128, 1 << 18, 16, 8
 CHUNK_CELLS = 1 << 10
-SETS = "doc_id long, n long, d1 long, d2 long, vec binary, chunk int, cells binary"
-PREFIX = "token long, n long, d1 long"
+SETS = "doc_id long, n long, d1 long, d2 long, vec binary, fine binary, chunk int, cells binary"
+PREFIX = "token long, n long, d1 long, early boolean"
 
 
 def point(s: np.ndarray) -> np.ndarray:
     return np.minimum(np.bincount((s >> np.uint64(40)).astype(np.int64) % GROUPS, minlength=GROUPS), 65535).astype("<u2")
 
 
+def fine_point(s: np.ndarray) -> bytes:
+    """A point with about two shingles a group, so that its bound is close; the number of groups is a power of 2."""
+    groups = 1 << max(6, (len(s) // 2).bit_length())
+    counts = np.bincount(((s >> np.uint64(24)) & np.uint64(groups - 1)).astype(np.int64), minlength=groups)
+    wide = counts.max() > 255
+    return bytes([1 + wide]) + counts.astype("<u2" if wide else "u1").tobytes()
+
+
+def fine_bound(a: bytes, b: bytes) -> int:
+    """Sum of the smaller counts of two fine points; the finer one is folded to the other's groups."""
+    x, y = (np.frombuffer(v, "u1" if v[0] == 1 else "<u2", offset=1).astype(np.int32) for v in (a, b))
+    if len(x) != len(y):
+        x, y = (x, y) if len(x) < len(y) else (y, x)
+        y = y.reshape(-1, len(x)).sum(axis=0)
+    return int(np.minimum(x, y).sum())
+
+
 def digests(s: np.ndarray) -> tuple[int, int]:
     with np.errstate(over="ignore"):
         if not len(s):
@@ -59,7 +76,7 @@ def describe(width: int):
             ids, rows = b["doc_id"], []
             found: list[np.ndarray] = []
             for _, s in shingle_sets(b["text"], width):
-                rows.append((len(s), *digests(s), point(s).tobytes()))
+                rows.append((len(s), *digests(s), point(s).tobytes(), fine_point(s)))
                 found.append(s)
                 if len(found) == 256:
                     table += np.bincount((np.concatenate(found) % np.uint64(CELLS)).astype(np.int64), minlength=CELLS)
@@ -67,17 +84,23 @@ def describe(width: int):
             if found:
                 table += np.bincount((np.concatenate(found) % np.uint64(CELLS)).astype(np.int64), minlength=CELLS)
             n = len(rows)
-            cols = list(zip(*rows, strict=True)) if rows else [[]] * 4
+            cols = list(zip(*rows, strict=True)) if rows else [[]] * 5
             yield _batch(SETS, [ids, *cols, [None] * n, [None] * n])
         for c in np.flatnonzero(table.reshape(-1, CHUNK_CELLS).any(axis=1)).tolist():
             part = table[c * CHUNK_CELLS : (c + 1) * CHUNK_CELLS]
-            yield _batch(SETS, [[None], [None], [None], [None], [None], [c], [part.astype("<i8").tobytes()]])
+            yield _batch(SETS, [[None], [None], [None], [None], [None], [None], [c], [part.astype("<i8").tobytes()]])
 
     return run
 
 
+#: Partners that a point is tried with first: the bucket's smallest, and those right before it.
+ORDER = ("first", "back1", "back2")
+#: Members from which on a bucket is large, and the places before a point that it is tried with again.
+LARGE, AGAIN = 12, (1, 2, 3, 5, 8)
+
+
 def _batch(schema: str, cols: list) -> pa.RecordBatch:
-    kinds = {"long": pa.int64(), "int": pa.int32(), "binary": pa.binary(), "double": pa.float64()}
+    kinds = {"long": pa.int64(), "int": pa.int32(), "binary": pa.binary(), "double": pa.float64(), "boolean": pa.bool_()}
     names = [c.strip().split(" ") for c in schema.split(",")]
     return pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(list(c), kinds[k]) for c, (_, k) in zip(cols, names, strict=True)], names=[n for n, _ in names])
 
@@ -97,7 +120,7 @@ def prefixes(width: int, counts: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         met: dict[tuple, None] = {}
         for b in batches:
-            tokens, sizes, marks = [], [], []
+            tokens, sizes, marks, early = [], [], [], []
             for _, s in shingle_sets(b["text"], width):
                 n = len(s)
                 if not n:
@@ -109,86 +132,152 @@ def prefixes(width: int, counts: np.ndarray):
                 if len(met) > 200_000:
                     del met[next(iter(met))]
                 key = classes[(s % np.uint64(CELLS)).astype(np.int64)] | (s >> np.uint64(16))
-                first = n // 5  # a set keeps ceil(4n / 5) shingles at least, so n // 5 + 1 of its first meet the partner's
-                if n > 1:
-                    key = key[key <= np.partition(key, first)[first]]
+                # a set keeps ceil(4n / 5) shingles at least, so n // 5 + 1 of its first meet the partner's;
+                # with a partner that is no smaller it keeps ceil(8n / 9), and n // 9 + 1 of them do
+                first, sooner = n // 5, n // 9
+                cut = np.partition(key, (sooner, first))
+                key = key[key <= cut[first]]
+                early.append(key <= cut[sooner])
                 tokens.append(key.view(np.int64))
                 sizes.append(np.full(len(key), n))
                 marks.append(np.full(len(key), d[0]))
             if tokens:
-                yield _batch(PREFIX, [pa.array(np.concatenate(x), pa.int64()) for x in (tokens, sizes, marks)])
+                yield _batch(PREFIX, [*(pa.array(np.concatenate(x), pa.int64()) for x in (tokens, sizes, marks)), pa.array(np.concatenate(early))])
 
     return run
 
 
-def bounds_keep(pairs: pa.RecordBatch) -> np.ndarray:
-    """Mask of pairs whose count bound lets the similarity be reached."""
-    a = np.frombuffer(b"".join(pairs["vec_a"].to_pylist()), "<u2").reshape(-1, GROUPS)
-    b = np.frombuffer(b"".join(pairs["vec_b"].to_pylist()), "<u2").reshape(-1, GROUPS)
-    n = pairs["n_a"].to_numpy(zero_copy_only=False) + pairs["n_b"].to_numpy(zero_copy_only=False)
-    return 9 * np.minimum(a, b).sum(axis=1, dtype=np.int64) >= 4 * n  # 100 i >= 80 (n - i)
-
-
 def keep_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Kernel: the pairs whose fine bound lets the similarity be reached."""
     for b in batches:
-        if len(b):
-            some = b.filter(pa.array(bounds_keep(b)))
-            yield pa.RecordBatch.from_arrays([some["a"], some["b"]], names=["a", "b"])
+        n = b["n_a"].to_numpy(zero_copy_only=False) + b["n_b"].to_numpy(zero_copy_only=False)
+        bound = np.array([fine_bound(x, y) for x, y in zip(b["fine_a"].to_pylist(), b["fine_b"].to_pylist(), strict=True)], np.int64)
+        some = b.filter(pa.array(9 * bound >= 4 * n))  # 100 i >= 80 (n - i)
+        yield pa.RecordBatch.from_arrays([some["a"], some["b"]], names=["a", "b"])
 
 
-class Tree:
-    """A packed R-tree over count vectors: per level, the nodes' corners, sizes and components."""
+class Forest:
+    """Packed R-trees over count vectors, one per bucket, joined with themselves level by level.
 
-    def __init__(self, vec: np.ndarray, n: np.ndarray, comp: np.ndarray):
-        self.order = np.lexsort((*vec.T[:4], n // 8))
-        v, m, c = vec[self.order].astype(np.int32), n[self.order], comp[self.order]
-        self.levels = [(v, v, m, m, c, c)]
+    A level holds the nodes' upper corners, ranges of size and component, and their children's places.
+    """
+
+    def __init__(self, bucket: np.ndarray, vec: np.ndarray, n: np.ndarray, comp: np.ndarray, early: np.ndarray):
+        self.order = np.lexsort((*vec.T[:3], n // 8, bucket))
+        bucket, n, comp = bucket[self.order], n[self.order], comp[self.order]
+        self.early = early[self.order]
+        self.levels = [(vec[self.order].astype(np.int32), n, n, comp, comp, None)]
         size = LEAF
-        while len(self.levels[-1][2]) > 1:
-            lo, hi, nlo, nhi, clo, chi = self.levels[-1]
-            cut = np.arange(0, len(nlo), size)
-            self.levels.append(tuple(f.reduceat(x, cut, axis=0) for f, x in ((np.minimum, lo), (np.maximum, hi), (np.minimum, nlo), (np.maximum, nhi), (np.minimum, clo), (np.maximum, chi))))
-            size = FAN
+        while True:
+            fresh = np.concatenate([[True], bucket[1:] != bucket[:-1]])
+            if fresh.all():
+                break
+            begin = np.flatnonzero(fresh)
+            place = np.arange(len(bucket)) - np.repeat(begin, np.diff(np.concatenate([begin, [len(bucket)]])))
+            cut = np.flatnonzero(place % size == 0)
+            hi, nlo, nhi, clo, chi, _ = self.levels[-1]
+            ends = np.concatenate([cut[1:], [len(bucket)]])
+            grouped = (f.reduceat(x, cut, axis=0) for f, x in ((np.maximum, hi), (np.minimum, nlo), (np.maximum, nhi), (np.minimum, clo), (np.maximum, chi)))
+            self.levels.append((*grouped, np.stack([cut, ends])))
+            bucket, size = bucket[cut], FAN
 
     def self_join(self) -> tuple[np.ndarray, np.ndarray]:
-        """Pairs of points (positions) of different components whose bound reaches the required overlap."""
-        left = right = np.zeros(1, np.int64)
-        for depth in range(len(self.levels) - 1, -1, -1):
-            left, right = self._cut(depth, left, right)
-            if depth:
-                size = LEAF if depth == 1 else FAN
-                left, right = self._open(left, right, size, len(self.levels[depth - 1][2]))
-        return self.order[left], self.order[right]
-
-    def _open(self, a: np.ndarray, b: np.ndarray, size: int, n: int) -> tuple[np.ndarray, np.ndarray]:
-        k = np.arange(size)
-        x = np.broadcast_to(a[:, None, None] * size + k[None, :, None], (len(a), size, size)).ravel()
-        y = np.broadcast_to(b[:, None, None] * size + k[None, None, :], (len(a), size, size)).ravel()
-        fine = (x < n) & (y < n) & (x <= y)
-        return x[fine], y[fine]
-
-    def _cut(self, depth: int, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        _, hi, nlo, nhi, clo, chi = self.levels[depth]
-        keep = []
-        for s in range(0, len(a), 1 << 15):
-            x, y = a[s : s + (1 << 15)], b[s : s + (1 << 15)]
-            fine = (5 * nhi[x] >= 4 * nlo[y]) & (5 * nhi[y] >= 4 * nlo[x])
-            fine &= ~((clo[x] == chi[x]) & (clo[y] == chi[y]) & (clo[x] == clo[y]))
+        """Pairs of points (positions) of one bucket and different components whose bound reaches the overlap."""
+        top = len(self.levels) - 1
+        left = right = np.arange(len(self.levels[top][1]))
+        out = []
+        step = 1 << 13
+        stack = [(top, left[a : a + step], right[a : a + step]) for a in range(0, len(left), step)]
+        while stack:  # in slices, so that memory stays bounded
+            depth, a, b = stack.pop()
+            a, b = self._cut(depth, a, b)
             if depth == 0:
-                fine &= x != y
-            at = np.flatnonzero(fine)
-            both = np.minimum(hi[x[at]], hi[y[at]]).sum(axis=1)
-            keep.append(at[9 * both >= 4 * (nlo[x[at]] + nlo[y[at]])] + s)
-        some = np.concatenate(keep) if keep else np.zeros(0, np.int64)
-        return a[some], b[some]
+                out.append((a, b))
+                continue
+            x, y = self._open(depth, a, b)
+            stack += [(depth - 1, x[k : k + 8 * step], y[k : k + 8 * step]) for k in range(0, len(x), 8 * step)]
+        a, b = (np.concatenate([o[k] for o in out]) if out else np.zeros(0, np.int64) for k in (0, 1))
+        return self.order[a], self.order[b]
+
+    def _open(self, depth: int, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        begin, end = self.levels[depth][5]
+        size = LEAF if depth == 1 else FAN
+        k = np.arange(size)
+        x = begin[a][:, None] + k
+        y = begin[b][:, None] + k
+        fine = (x < end[a][:, None])[:, :, None] & (y < end[b][:, None])[:, None, :] & (x[:, :, None] <= y[:, None, :])
+        p, i, j = np.nonzero(fine)
+        return x[p, i], y[p, j]
+
+    def _cut(self, depth: int, x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        hi, nlo, nhi, clo, chi, _ = self.levels[depth]
+        fine = (5 * nhi[x] >= 4 * nlo[y]) & (5 * nhi[y] >= 4 * nlo[x])
+        fine &= (clo[x] != chi[x]) | (clo[y] != chi[y]) | (clo[x] != clo[y])
+        if depth == 0:  # the smaller of two points has the bucket's token among its earlier ones
+            fine &= (x != y) & ((self.early[x] & (nlo[x] <= nlo[y])) | (self.early[y] & (nlo[y] <= nlo[x])))
+        x, y = x[fine], y[fine]
+        keep = 9 * np.minimum(hi[x], hi[y]).sum(axis=1) >= 4 * (nlo[x] + nlo[y])
+        return x[keep], y[keep]
+
 
+#: Rows that a task joins at once at least, so that small buckets share their cost.
+HELD_ROWS = 50_000
 
-def tree_pairs(rows: pa.Table) -> pa.Table:
-    """One bucket: R-tree self-join of its points across components."""
-    vec = np.frombuffer(b"".join(rows["vec"].to_pylist()), "<u2").reshape(-1, GROUPS)
-    n, comp, node = (rows[c].to_numpy() for c in ("n", "comp", "node"))
-    a, b = Tree(vec, n, comp).self_join()
-    return pa.table({"a": np.minimum(node[a], node[b]), "b": np.maximum(node[a], node[b])})
+
+def tree_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Kernel over rows sorted by pivot and token: R-tree self-joins of whole buckets, many at a time.
+
+    Documents that share one bucket mostly share more, and these have the same pivot (their smallest
+    node), so a pair is given once for all buckets of a pivot.
+    """
+    held: list[pa.Table] = []
+    seen = np.zeros((0, 2), np.int64)  # pairs given for the pivot that goes on
+
+    def joined_of(rows: pa.Table) -> np.ndarray:
+        vec = np.frombuffer(b"".join(rows["vec"].to_pylist()), "<u2").reshape(-1, GROUPS)
+        token, n, comp, node = (rows[c].to_numpy() for c in ("token", "n", "comp", "node"))
+        early = rows["early"].to_numpy()
+        a, b = Forest(token, vec, n, comp, early).self_join()
+        pairs = np.stack([np.minimum(node[a], node[b]), np.maximum(node[a], node[b])], axis=1)
+        return np.unique(pairs, axis=0) if len(pairs) else pairs
+
+    def give(pairs: np.ndarray) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0], pa.int64()), pa.array(pairs[:, 1], pa.int64())], names=["a", "b"])
+
+    def fresh(pairs: np.ndarray) -> np.ndarray:
+        if not len(seen) or not len(pairs):
+            return pairs
+        both, where, count = np.unique(np.concatenate([seen, pairs]), axis=0, return_index=True, return_counts=True)
+        return both[(count == 1) & (where >= len(seen))]
+
+    for b in batches:
+        held.append(pa.Table.from_batches([b]))
+        if sum(map(len, held)) < HELD_ROWS:
+            continue
+        rows = pa.concat_tables(held)
+        pivot, token = rows["pivot"].to_numpy(), rows["token"].to_numpy()
+        whole = int(np.searchsorted(pivot, pivot[-1]))
+        if whole:  # all rows of the pivots before the last
+            pairs = fresh(joined_of(rows.slice(0, whole)))
+            seen = seen[:0]
+        else:  # one pivot fills the batch: its buckets before the last
+            whole = int(np.argmax(token == token[-1]))
+            if not whole:
+                held = [rows]
+                continue
+            pairs = fresh(joined_of(rows.slice(0, whole)))
+            seen = np.concatenate([seen, pairs])
+        yield give(pairs)
+        held = [rows.slice(whole)]
+    if held and sum(map(len, held)):
+        yield give(fresh(joined_of(pa.concat_tables(held))))
+
+
+def bounded(pairs: DataFrame, classified: DataFrame) -> DataFrame:
+    """The pairs (a, b of node) that the bound of their fine points lets through."""
+    ends = classified.select("node", "n", "fine")
+    both = pairs.join(ends.toDF("a", "n_a", "fine_a"), "a").join(ends.toDF("b", "n_b", "fine_b"), "b")
+    return both.select("a", "b", "n_a", "n_b", "fine_a", "fine_b").mapInArrow(keep_pairs, "a long, b long")
 
 
 def verified(pairs: DataFrame, texts: DataFrame, width: int) -> DataFrame:
@@ -209,40 +298,61 @@ def verified(pairs: DataFrame, texts: DataFrame, width: int) -> DataFrame:
     return met.where(100 * F.col("i") >= 80 * (F.size("sa") + F.size("sb") - F.col("i"))).select(F.col("a").alias("u"), F.col("b").alias("v"))
 
 
+def open_buckets(members: DataFrame, comp: DataFrame) -> DataFrame:
+    """Members of the buckets that hold several components: token, early, n, node, comp, size and pivot of the bucket."""
+    located = members.join(comp, "node", "left").select("token", "early", "n", "node", F.coalesce("component", "node").alias("comp"))
+    located = materialize(located, "ngram-located")
+    several = located.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.max("early").alias("some"), F.count(F.lit(1)).alias("size"), F.min("node").alias("pivot"))
+    return located.join(several.where("lo <> hi AND some").select("token", "size", "pivot"), "token")
+
+
 def joined(docs: DataFrame, width: int = 5) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id."""
     texts = docs.select("doc_id", "text")
     described = materialize(texts.mapInArrow(describe(width), SETS), "ngram-points")
-    points = described.where("chunk IS NULL").select("doc_id", "n", "d1", "d2", "vec")
+    points = described.where("chunk IS NULL").select("doc_id", "n", "d1", "d2", "vec", "fine")
     counts = np.zeros(CELLS, np.int64)
     for r in described.where("chunk IS NOT NULL").select("chunk", "cells").groupBy("chunk").applyInArrow(add_cells, "chunk int, cells binary").collect():  # a table of fixed size
         counts[r["chunk"] * CHUNK_CELLS : (r["chunk"] + 1) * CHUNK_CELLS] = np.frombuffer(r["cells"], "<i8")
     # one shift for all keeps the order of frequencies within 16 bits
     classes = counts >> max(0, int(counts.max()).bit_length() - 16)
-    classified = points.where("n > 0 AND doc_id IS NOT NULL").groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("node"), F.first("vec").alias("vec"))
+    classified = points.where("n > 0 AND doc_id IS NOT NULL").groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("node"), F.first("vec").alias("vec"), F.first("fine").alias("fine"))
     classified = materialize(classified, "ngram-classes")
 
     # documents to buckets: all rows of a token lie together, by size and class
     sent = texts.where("doc_id IS NOT NULL").mapInArrow(prefixes(width, classes), PREFIX)
     by_token = Window.partitionBy("token").orderBy("n", "d1")
-    bucket = sent.withColumn("first_n", F.first("n").over(by_token)).withColumn("first_d1", F.first("d1").over(by_token))
+    bucket = sent
+    for c in ("n", "d1", "early"):
+        bucket = bucket.withColumn(f"first_{c}", F.first(c).over(by_token))
+        for k in (1, 2) if c != "early" else ():
+            bucket = bucket.withColumn(f"back{k}_{c}", F.lag(c, k).over(by_token))
     shared = materialize(bucket.where("n <> first_n OR d1 <> first_d1"), "ngram-buckets")
     keys = classified.select("n", "d1", "node", "vec")
-    star = shared.where("5 * first_n >= 4 * n").select("n", "d1", "first_n", "first_d1").distinct()
-    star = star.join(keys.select("n", "d1", F.col("node").alias("a"), F.col("vec").alias("vec_a"), F.col("n").alias("n_a")), ["n", "d1"])
-    star = star.join(keys.select(F.col("n").alias("first_n"), F.col("d1").alias("first_d1"), F.col("node").alias("b"), F.col("vec").alias("vec_b"), F.col("n").alias("n_b")), ["first_n", "first_d1"])
-    near = materialize(star.select("a", "b", "n_a", "n_b", "vec_a", "vec_b").mapInArrow(keep_pairs, "a long, b long"), "ngram-star")
+    near_by = F.explode(F.array(*[F.struct(F.col(f"{o}_n").alias("other_n"), F.col(f"{o}_d1").alias("other_d1")) for o in ORDER]))
+    star = shared.select("n", "d1", near_by.alias("o")).select("n", "d1", "o.*").where("5 * other_n >= 4 * n AND (n <> other_n OR d1 <> other_d1)")
+    # which pairs are tried first is free; those that meet once only are left to the trees
+    star = star.groupBy("n", "d1", "other_n", "other_d1").agg(F.count(F.lit(1)).alias("met")).where("met > 1 OR n < 12").drop("met")
+    ends = classified.select("n", "d1", "node")
+    star = star.join(ends.withColumnRenamed("node", "a"), ["n", "d1"]).join(ends.toDF("other_n", "other_d1", "b"), ["other_n", "other_d1"])
+    near = materialize(bounded(star.select("a", "b"), classified), "ngram-star")
     links = materialize(verified(near, texts, width), "ngram-links")
-    comp = materialize(components(links, "ngram-comp"), "ngram-comp")
-
-    # buckets that still hold different components
-    placed = keys.join(comp, keys["node"] == comp["node"], "left").select("n", "d1", keys["node"], "vec", F.coalesce("component", keys["node"]).alias("comp"))
-    members = shared.select("token", "n", "d1").unionByName(shared.select("token", F.col("first_n").alias("n"), F.col("first_d1").alias("d1"))).distinct()
-    located = materialize(members.join(placed.select("n", "d1", "node", "comp"), ["n", "d1"]).select("token", "node", "comp"), "ngram-members")
-    open_ = located.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("token")
-    rest = located.join(open_, "token").join(placed.select("node", "n", "vec"), "node").select("token", "node", "comp", "n", "vec")
-    more = rest.groupBy("token").applyInArrow(lambda rows: tree_pairs(rows), "a long, b long").distinct()
-    more = materialize(more, "ngram-tree")
+
+    # buckets that still hold different components; large ones link their neighbours in another order first
+    members = shared.select("token", "n", "d1", "early").unionByName(shared.select("token", F.col("first_n").alias("n"), F.col("first_d1").alias("d1"), F.col("first_early").alias("early"))).distinct()
+    members = materialize(members.join(keys.drop("vec"), ["n", "d1"]).select("token", "early", "n", "node"), "ngram-members")
+    located = open_buckets(members, materialize(components(links, "ngram-comp"), "ngram-comp"))
+    by_mark = Window.partitionBy("token").orderBy(F.xxhash64("node"), "node")
+    large = located.where(f"size >= {LARGE}")
+    tried = large.select("node", "n", "comp", *[F.lag(F.struct("node", "n", "comp"), k).over(by_mark).alias(f"back{k}") for k in AGAIN])
+    tried = tried.select("node", "n", "comp", F.explode(F.array(*[f"back{k}" for k in AGAIN])).alias("o")).where("o IS NOT NULL AND o.comp <> comp AND 5 * o.n >= 4 * n AND 5 * n >= 4 * o.n")
+    tried = tried.select(F.least("node", "o.node").alias("a"), F.greatest("node", "o.node").alias("b")).distinct()
+    near2 = materialize(bounded(tried, classified), "ngram-star")
+    links = materialize(links.unionByName(verified(near2, texts, width)), "ngram-links")
+    located = open_buckets(members, materialize(components(links, "ngram-comp"), "ngram-comp"))
+    rest = located.join(keys.select("node", "vec"), "node").select("pivot", "token", "early", "node", "comp", "n", "vec")
+    more = rest.repartition("pivot").sortWithinPartitions("pivot", "token").mapInArrow(tree_pairs, "a long, b long").distinct()
+    more = materialize(bounded(more, classified), "ngram-tree")
     links2 = materialize(verified(more, texts, width), "ngram-links")
     final = components(links.unionByName(links2), "ngram-comp")
 

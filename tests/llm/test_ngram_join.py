@@ -84,13 +84,14 @@ def test_tree_finds_every_pair_of_its_bound():
     base = rng.integers(0, 6, (40, ngram_join.GROUPS))
     vec = np.concatenate([np.clip(base + rng.integers(-1, 2, base.shape), 0, None) for _ in range(4)]).astype("<u2")
     n, comp = vec.sum(axis=1).astype(np.int64), rng.integers(0, 50, len(vec))
-    a, b = ngram_join.Tree(vec, n, comp).self_join()
+    bucket, early = np.arange(len(vec)) % 3, np.ones(len(vec), bool)
+    a, b = ngram_join.Forest(bucket, vec, n, comp, early).self_join()
     got = {(min(x, y), max(x, y)) for x, y in zip(a.tolist(), b.tolist(), strict=True)}
     want = {
         (i, j)
         for i in range(len(vec))
         for j in range(i + 1, len(vec))
-        if comp[i] != comp[j] and 5 * max(n[i], n[j]) >= 4 * min(n[i], n[j]) and 5 * min(n[i], n[j]) >= 4 * max(n[i], n[j]) and 9 * np.minimum(vec[i], vec[j]).sum() >= 4 * (n[i] + n[j])
+        if comp[i] != comp[j] and bucket[i] == bucket[j] and 5 * max(n[i], n[j]) >= 4 * min(n[i], n[j]) and 5 * min(n[i], n[j]) >= 4 * max(n[i], n[j]) and 9 * np.minimum(vec[i], vec[j]).sum() >= 4 * (n[i] + n[j])
     }
     assert got == want
 

@@ -112,7 +112,16 @@ def test_local_phase_has_no_exchange(spark, scale_free):
 
     with settings(spark, LOOP_CONF):
         plan = S.local_multiply(m, S.expand(m, S.integer_vector(v)))._jdf.queryExecution().executedPlan().toString()
-    assert "Exchange hashpartitioning(pkey" in plan and plan.count("Exchange hashpartitioning(pkey") <= 2 and "Exchange hashpartitioning(i" not in plan.split("InMemoryTableScan")[0]
+    seen, hidden = [], None
+    for line in plan.splitlines():  # what lies below a cached relation doesn't run again
+        depth = len(line) - len(line.lstrip(" :+-"))
+        if hidden is not None and depth > hidden:
+            continue
+        hidden = depth if "InMemoryRelation" in line else None
+        seen.append(line)
+    # from the sum down to the nonzeros: partial and final sums, a join, a sort, but no exchange
+    scan = next(k for k, x in enumerate(seen) if "InMemoryTableScan" in x and "v#" in x)
+    assert "Join" in "".join(seen[:scan]) and "Exchange" not in "".join(seen[:scan])
 
 
 def test_edge_cases(spark):

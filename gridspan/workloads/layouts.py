@@ -192,7 +192,7 @@ def measure_connectivity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return M.connectivity_volume(g.entries, g.parts("block", 16))
 
 
-@query("boundary_vertices", with_ctes(*BASE, parts_cte("block", 16), _ENDS, select="SELECT count(*) AS n, CAST(sum(i) AS BIGINT) AS ids FROM (SELECT DISTINCT unnest([i, j]) AS i FROM ends WHERE a <> b)"))
+@query("boundary_vertices", with_ctes(*BASE, parts_cte("block", 16), _ENDS, select="SELECT count(*) AS n, CAST(sum(i) AS BIGINT) AS ids FROM (SELECT DISTINCT unnest([i, j]) AS i FROM (SELECT *, row_number() OVER () AS r FROM ends) WHERE a <> b)"))
 def boundary_vertices(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = main(spark, sf_dir)
     return M.boundary_vertices(g.entries, g.parts("block", 16)).agg(F.count(F.lit(1)).alias("n"), F.sum("i").alias("ids"))

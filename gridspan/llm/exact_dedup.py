@@ -115,5 +115,5 @@ def exact_groups(docs: DataFrame, digest: Callable[[Column], Column] = sha256, f
 def drop_copies(docs: DataFrame) -> DataFrame:
     """The rows of docs that stay, with all their columns."""
     docs = stored(docs)
-    gone = exact_groups(docs).where("not kept").select(F.col("locator").alias("_row"))
-    return with_row_id(docs).join(gone, "_row", "left_anti").select(*docs.columns)
+    gone = exact_groups(docs).where("not kept").select(F.col("locator").alias("__row__"))
+    return with_row_id(docs, "__row__").join(gone, "__row__", "left_anti").select(*docs.columns)

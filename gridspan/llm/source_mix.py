@@ -154,6 +154,6 @@ def mixed(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float =
 def repeat_by_mix(docs: DataFrame, **options) -> DataFrame:
     """docs with each row as often as the mix takes it."""
     docs = stored(docs)
-    copies = mixed(docs, **options).where("copies > 0").select(F.col("row").alias("_row"), "copies")
-    held = with_row_id(docs).join(copies, "_row")
-    return held.select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("_copy")).drop("_copy")
+    copies = mixed(docs, **options).where("copies > 0").select(F.col("row").alias("__row__"), F.col("copies").alias("__copies__"))
+    held = with_row_id(docs, "__row__").join(copies, "__row__")
+    return held.select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col("__copies__"))).alias("__copy__")).drop("__copy__")

@@ -70,7 +70,7 @@ def stored(df: DataFrame) -> DataFrame:
 
 def with_row_id(df: DataFrame, name: str = "_row") -> DataFrame:
     """Add a stable identity of each stored row (file and position), also where doc_id repeats or is null."""
-    place = F.concat_ws(":", F.xxhash64("_metadata.file_path").cast("string"), F.col("_metadata.file_name"), F.col("_metadata.row_index").cast("string"))
+    place = F.concat_ws(":", F.conv(F.hex(F.xxhash64("_metadata.file_path")), 16, 36), F.col("_metadata.row_index").cast("string"))
     return stored(df).select("*", place.alias(name))
 
 

@@ -33,7 +33,7 @@ def key_of(part: Column, keys: list[int]) -> Column:
 
 @dataclass
 class PlacedMatrix:
-    """placed: pkey, i, j, v by pkey; routes: j, pkey (all parts that hold column j); owners: i, okey."""
+    """placed: pkey, okey (of the row's owner), i, j, v by pkey; routes: j, pkey (all parts that hold column j); owners: i, okey."""
 
     placed: DataFrame
     routes: DataFrame
@@ -53,9 +53,11 @@ def assemble(layout: Layout) -> PlacedMatrix:
     keys = placement_keys(spark, layout.p)
     level = StorageLevel.MEMORY_AND_DISK
     with settings(spark, LOOP_CONF):
-        placed = layout.placed.select(key_of(F.col("part"), keys).alias("pkey"), "i", "j", "v").repartition(layout.p, "pkey").persist(level)
-        routes = placed.select("pkey", "j").distinct().persist(level)
         owners = layout.owners.select("i", key_of(F.col("owner"), keys).alias("okey")).repartition(layout.p, "i").persist(level)
+        cells = layout.placed.select(key_of(F.col("part"), keys).alias("pkey"), "i", "j", "v").join(owners, "i")
+        # sorted as the local join wants it, and with the owner of each row, so that no product sorts or looks it up
+        placed = cells.select("pkey", "okey", "i", "j", "v").repartition(layout.p, "pkey").sortWithinPartitions("pkey", "j").persist(level)
+        routes = placed.select("pkey", "j").distinct().repartition(layout.p, "j").sortWithinPartitions("j").persist(level)
     return PlacedMatrix(placed, routes, owners, layout.p, keys, layout)
 
 
@@ -65,13 +67,13 @@ def expand(m: PlacedMatrix, x: DataFrame) -> DataFrame:
 
 
 def local_multiply(m: PlacedMatrix, xloc: DataFrame) -> DataFrame:
-    """pkey, i, y: partial sums of each part; no exchange, both sides lie by pkey."""
-    return m.placed.join(xloc, ["pkey", "j"]).groupBy("pkey", "i").agg(F.sum(F.col("v") * F.col("x")).alias("y"))
+    """pkey, okey, i, y: partial sums of each part; no exchange, both sides lie by pkey."""
+    return m.placed.join(xloc, ["pkey", "j"]).groupBy("pkey", "okey", "i").agg(F.sum(F.col("v") * F.col("x")).alias("y"))
 
 
 def fold(m: PlacedMatrix, ypart: DataFrame) -> DataFrame:
     """okey, i, y: partial sums at the owner of their row."""
-    return ypart.join(m.owners, "i").select("okey", "i", "y").repartition(m.p, "okey")
+    return ypart.select("okey", "i", "y").repartition(m.p, "okey")
 
 
 def combine(yfold: DataFrame) -> DataFrame:

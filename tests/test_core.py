@@ -110,7 +110,7 @@ def test_local_phase_has_no_exchange(spark, scale_free):
     m = S.assemble(L.grid_layout(e, P.block_parts(v, n, 4), L.GridShape(2, 2)))
     from gridspan.session import LOOP_CONF, settings
 
-    with settings(spark, LOOP_CONF):
+    with settings(spark, {**LOOP_CONF, "spark.sql.autoBroadcastJoinThreshold": "-1"}):  # as for sides of any size
         plan = S.local_multiply(m, S.expand(m, S.integer_vector(v)))._jdf.queryExecution().executedPlan().toString()
     seen, hidden = [], None
     for line in plan.splitlines():  # what lies below a cached relation doesn't run again

@@ -75,7 +75,7 @@ def with_row_id(df: DataFrame, name: str = "_row") -> DataFrame:
 
 
 #: Rows of an Arrow batch of whole texts: bounds what JVM and worker hold of them at once.
-BATCH_ROWS = 2000
+BATCH_ROWS = 1000
 
 
 def small_batches(spark: SparkSession) -> None:

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import materialize, small_batches
 from .components import components
 from .shingles import shingle_sets
 
@@ -308,6 +308,7 @@ def open_buckets(members: DataFrame, comp: DataFrame) -> DataFrame:
 
 def joined(docs: DataFrame, width: int = 5) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id."""
+    small_batches(docs.sparkSession)
     texts = docs.select("doc_id", "text")
     described = materialize(texts.mapInArrow(describe(width), SETS), "ngram-points")
     points = described.where("chunk IS NULL").select("doc_id", "n", "d1", "d2", "vec", "fine")

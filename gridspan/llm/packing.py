@@ -191,8 +191,9 @@ def place(window: int):
 
 def packed(docs: DataFrame, tokenizer_path: str | None = None, window: int = WINDOW, end_id: int = END_ID, group: int = GROUP) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
-    from .common import materialize
+    from .common import materialize, small_batches
 
+    small_batches(docs.sparkSession)
     if tokenizer_path is None:
         from gridspan import _tokenizer_assets
 

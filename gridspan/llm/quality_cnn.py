@@ -20,7 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import text_slices
+from .common import small_batches, text_slices
 
 #: Bound of the learning sample; bytes of a text that one training step reads (chunks drawn at random).
 SAMPLE_DOCS, EPOCHS, BATCH, TRAIN_CHUNKS = 3_000, 6, 32, 6
@@ -179,6 +179,7 @@ def kept(docs: DataFrame, net: Network, least: float) -> DataFrame:
             score = np.concatenate([s["score"].to_numpy(zero_copy_only=False) for s in scores(net)(iter([b.select(["doc_id", "text"])]))])
             yield b.filter(pa.array(score >= least))
 
+    small_batches(docs.sparkSession)
     return docs.mapInArrow(run, docs.schema)
 
 

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, mix64, stored, with_row_id, word_counts
+from .common import materialize, mix64, small_batches, stored, with_row_id, word_counts
 
 WEIGHTS = (5.0, 2.0, 1.0)
 SHARE = 1.5
@@ -40,6 +40,7 @@ def sized(docs: DataFrame) -> DataFrame:
         for b in batches:
             yield pa.RecordBatch.from_arrays([b["doc_id"], b["source"], b["_row"], pa.array(word_counts(b["text"]), pa.int64())], names=["doc_id", "source", "row", "size"])
 
+    small_batches(docs.sparkSession)
     picked = with_row_id(docs.select("doc_id", "source", "text"))
     return picked.mapInArrow(count, "doc_id long, source string, row string, size long")
 

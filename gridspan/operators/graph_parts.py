@@ -1,9 +1,10 @@
 """Structure-aware vertex partitioners: graph cut, hypergraph connectivity, two constraints.
 
 A multilevel scheme on DataFrames. Coarsening clusters vertices by label propagation under a size
-limit; the coarsest graph, whose size is bounded, gets its parts on the driver; labels are then
-projected back and refined by rounds of moves. In a round only vertices of even mix may move, so
-neighbours don't swap places. Moves into a part are admitted in the order of their gain until its
+limit, for as many levels as the driver's bounds ask for; the coarsest graph gets its parts on the
+driver, or on the executors where clustering stalls above these bounds; labels are then projected
+back and refined by rounds of moves. In a round only vertices of even mix may move, so neighbours
+don't swap places. Moves into a part are admitted in the order of their gain until its
 free capacity is used: exactly by a running sum, or by a histogram of gains per part, whose size
 doesn't grow with the graph. All rounds are deterministic.
 """
@@ -158,12 +159,45 @@ def initial_parts(ids: np.ndarray, w: np.ndarray, src: np.ndarray, dst: np.ndarr
     return part
 
 
+def grown_parts(entries: DataFrame, weight: DataFrame, p: int, limits: list[float]) -> DataFrame:
+    """i, label of a graph of any size: the p heaviest vertices grow by rounds of admitted neighbours.
+
+    A vertex joins the open part that it has most links with; what no open part reaches is spread by
+    free room.
+    """
+    spark, k = entries.sparkSession, len(limits)
+    heavy = weight.orderBy(F.desc(F.array_max("w")), "i").limit(p).select("i").collect()  # p rows
+    seeds = spark.createDataFrame([(r["i"], q) for q, r in enumerate(heavy)], "i LONG, label LONG")
+    labels = materialize(weight.join(seeds, "i").select("i", "label", "w"), "grown")
+    turn = 0
+    while True:
+        used = {q: [0.0] * k for q in range(p)} | {r["label"]: [r[f"w{c}"] for c in range(k)] for r in load(labels, k).collect()}  # p rows
+        room = {q: max(0.0, min(1 - u / limit for u, limit in zip(used[q], limits, strict=True))) for q in range(p)}
+        rest = weight.join(labels.select("i"), "i", "left_anti")
+        score = neighbour_labels(entries, labels).where(F.col("label").isin([q for q in room if room[q] > 0]))
+        best = score.join(rest, "i").groupBy("i").agg(F.max(F.struct("links", (-F.col("label")).alias("order"))).alias("b"), F.first("w").alias("w"))
+        moves = best.select("i", (-F.col("b.order")).alias("target"), F.col("b.links").alias("gain"), "w")
+        taken = admit_histogram(moves, load(labels, k), limits, 600 + turn)
+        fresh = materialize(taken.join(weight, "i").select("i", F.col("target").alias("label"), "w"), "grown")
+        if fresh.isEmpty():
+            break
+        labels, turn = materialize(labels.unionByName(fresh), "grown"), turn + 1
+    steps = np.cumsum([room[q] for q in range(p)] if any(room.values()) else [1.0] * p)
+    bounds = F.array(*[F.lit(float(x)) for x in steps[:-1] / steps[-1]]) if p > 1 else F.array().cast("array<double>")
+    drawn = mix(F.col("i"), 7) / F.lit(float(2**31))
+    spread = rest.select("i", F.size(F.filter(bounds, lambda x: x <= drawn)).cast("long").alias("label"))
+    return labels.select("i", "label").unionByName(spread)
+
+
+def fits_driver(n: int, entries: DataFrame) -> bool:
+    return n <= DRIVER_ROWS and entries.count() <= DRIVER_EDGES
+
+
 def _coarsest(entries: DataFrame, weight: DataFrame, p: int, limits: list[float]) -> DataFrame:
-    """i, label of the coarsest graph: on the driver if it is small enough, else by mixing (balance without structure)."""
+    """i, label of the coarsest graph: on the driver if it is small enough, else grown by rounds on the executors."""
     spark = entries.sparkSession
-    n, z = weight.count(), entries.count()
-    if n > DRIVER_ROWS or z > DRIVER_EDGES:
-        return weight.select("i", bin_of(mix(F.col("i"), 7), p).cast("long").alias("label"))
+    if not fits_driver(weight.count(), entries):
+        return grown_parts(entries, weight, p, limits)
     vert = weight.orderBy("i").toPandas()
     ids = vert["i"].to_numpy(np.int64)
     w = np.array(vert["w"].tolist(), float).reshape(len(ids), -1)
@@ -176,6 +210,8 @@ def _coarsest(entries: DataFrame, weight: DataFrame, p: int, limits: list[float]
 def graph_parts(vertices: DataFrame, entries: DataFrame, p: int, weights: str = "nnz", tol: float | list[float] = 0.05, levels: int = 3, rounds: int = 3) -> DataFrame:
     """i, part: few cut edges, each part within (1 + tol) of the mean weight (of both weights for ``multi``).
 
+    Coarsening goes on for ``levels`` levels, and beyond them until the driver can hold the coarsest
+    graph; where clusters no longer grow before that, its parts are grown on the executors.
     A vertex heavier than that limit can't be balanced by any 1D map and is left where it is.
     """
     k = 2 if weights == "multi" else 1
@@ -187,10 +223,11 @@ def graph_parts(vertices: DataFrame, entries: DataFrame, p: int, weights: str =
     graphs = [(edges, weight)]
     maps: list[DataFrame] = []
     small = [min(limits[c] / 4, 16 * (total[c] or 1.0) / max(p * 40, 1)) for c in range(k)]
-    for level in range(levels):
+    level = 0
+    while True:
         e, w = graphs[-1]
         n = w.count()
-        if n <= max(30 * p, 600):
+        if (level >= levels or n <= max(30 * p, 600)) and fits_driver(n, e):
             break
         labels = w.select("i", F.col("i").alias("label"), "w")
         for r in range(2):
@@ -199,6 +236,7 @@ def graph_parts(vertices: DataFrame, entries: DataFrame, p: int, weights: str =
         coarse, cw = materialize(coarse, "coarse"), materialize(cw, "coarse")
         maps.append(labels.select("i", F.col("label").alias("up")))
         graphs.append((coarse, cw))
+        level += 1
         if cw.count() > 0.95 * n:
             break
     e, w = graphs[-1]

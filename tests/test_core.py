@@ -182,6 +182,18 @@ def test_graph_parts_recover_planted_blocks(spark):
     assert M.connectivity_volume(e, hyper).first()[0] <= M.connectivity_volume(e, parts).first()[0]
 
 
+@pytest.mark.parametrize("alone", [0, 300])
+def test_graph_parts_beyond_the_driver_keep_structure(spark, monkeypatch, alone):
+    """Small bounds stand for a large graph: coarsening goes on, or stalls at vertices without edges."""
+    monkeypatch.setattr(G, "DRIVER_ROWS", 60)
+    e, n = planted(spark, blocks=4, size=60)
+    v = X.vertices(e, n + alone)
+    parts = G.graph_parts(v, e, 4, weights="rows", tol=0.1, levels=1, rounds=1)
+    cut = M.edge_cut(e, parts).first()["cut"]
+    assert parts.count() == n + alone and cut <= 0.25 * M.edge_cut(e, P.random_parts(v, 4)).first()["cut"]
+    assert max(r["count"] for r in parts.groupBy("part").count().collect()) <= 1.15 * (n + alone) / 4
+
+
 def test_tiny_cut_is_near_the_optimum(spark):
     pairs = [(0, 1), (1, 2), (0, 2), (2, 3), (3, 4), (4, 5), (3, 5)]
     e = entries_of(spark, pairs)

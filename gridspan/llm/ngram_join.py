@@ -14,6 +14,9 @@
    already, are cut; the rest is descended to pairs of points.
 6. Pairs that the bound lets through are verified with their whole sets; links make components.
 
+Steps 4 and 5 leave out pairs whose ends are linked already, which no component needs.
+``linked_pairs`` and ``link_counts`` join every bucket and verify every pair of classes instead.
+
 Defined cases: null or empty texts have the empty set and no links; null doc_id have no links and
 no component; repeated rows share a class; texts of any length are used whole; an empty table
 gives an empty result; further columns are ignored.
@@ -183,21 +186,23 @@ class Forest:
 
     def self_join(self) -> tuple[np.ndarray, np.ndarray]:
         """Pairs of points (positions) of one bucket and different components whose bound reaches the overlap."""
+        out = list(self.slices())
+        return tuple(np.concatenate([o[k] for o in out]) if out else np.zeros(0, np.int64) for k in (0, 1))
+
+    def slices(self) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """The same pairs, a bounded number at a time."""
         top = len(self.levels) - 1
         left = right = np.arange(len(self.levels[top][1]))
-        out = []
         step = 1 << 13
         stack = [(top, left[a : a + step], right[a : a + step]) for a in range(0, len(left), step)]
         while stack:  # in slices, so that memory stays bounded
             depth, a, b = stack.pop()
             a, b = self._cut(depth, a, b)
             if depth == 0:
-                out.append((a, b))
+                yield self.order[a], self.order[b]
                 continue
             x, y = self._open(depth, a, b)
             stack += [(depth - 1, x[k : k + 8 * step], y[k : k + 8 * step]) for k in range(0, len(x), 8 * step)]
-        a, b = (np.concatenate([o[k] for o in out]) if out else np.zeros(0, np.int64) for k in (0, 1))
-        return self.order[a], self.order[b]
 
     def _open(self, depth: int, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         begin, end = self.levels[depth][5]
@@ -273,6 +278,31 @@ def tree_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield give(fresh(joined_of(pa.concat_tables(held))))
 
 
+def bucket_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Kernel over rows sorted by token: the same joins for every pair, given in slices and once for each bucket."""
+    held: list[pa.Table] = []
+
+    def joined_of(rows: pa.Table) -> Iterator[pa.RecordBatch]:
+        vec = np.frombuffer(b"".join(rows["vec"].to_pylist()), "<u2").reshape(-1, GROUPS)
+        token, n, node = (rows[c].to_numpy() for c in ("token", "n", "node"))
+        for a, b in Forest(token, vec, n, node, rows["early"].to_numpy()).slices():
+            if len(a):
+                yield _batch("a long, b long", [np.minimum(node[a], node[b]), np.maximum(node[a], node[b])])
+
+    for b in batches:
+        held.append(pa.Table.from_batches([b]))
+        if sum(map(len, held)) < HELD_ROWS:
+            continue
+        rows = pa.concat_tables(held)
+        token = rows["token"].to_numpy()
+        whole = int(np.argmax(token == token[-1]))
+        if whole:
+            yield from joined_of(rows.slice(0, whole))
+        held = [rows.slice(whole)]
+    if held and sum(map(len, held)):
+        yield from joined_of(pa.concat_tables(held))
+
+
 def bounded(pairs: DataFrame, classified: DataFrame) -> DataFrame:
     """The pairs (a, b of node) that the bound of their fine points lets through."""
     ends = classified.select("node", "n", "fine")
@@ -306,10 +336,8 @@ def open_buckets(members: DataFrame, comp: DataFrame) -> DataFrame:
     return located.join(several.where("lo <> hi AND some").select("token", "size", "pivot"), "token")
 
 
-def joined(docs: DataFrame, width: int = 5) -> DataFrame:
-    """One row per document: doc_id, n_shingles, component_id."""
-    small_batches(docs.sparkSession)
-    texts = docs.select("doc_id", "text")
+def described_texts(texts: DataFrame, width: int) -> tuple[DataFrame, DataFrame, np.ndarray]:
+    """(a point per document, one per class of equal sets, frequency classes of the shingles' cells)."""
     described = materialize(texts.mapInArrow(describe(width), SETS), "ngram-points")
     points = described.where("chunk IS NULL").select("doc_id", "n", "d1", "d2", "vec", "fine")
     counts = np.zeros(CELLS, np.int64)
@@ -319,6 +347,14 @@ def joined(docs: DataFrame, width: int = 5) -> DataFrame:
     classes = counts >> max(0, int(counts.max()).bit_length() - 16)
     classified = points.where("n > 0 AND doc_id IS NOT NULL").groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("node"), F.first("vec").alias("vec"), F.first("fine").alias("fine"))
     classified = materialize(classified, "ngram-classes")
+    return points, classified, classes
+
+
+def joined(docs: DataFrame, width: int = 5) -> DataFrame:
+    """One row per document: doc_id, n_shingles, component_id."""
+    small_batches(docs.sparkSession)
+    texts = docs.select("doc_id", "text")
+    points, classified, classes = described_texts(texts, width)
 
     # documents to buckets: all rows of a token lie together, by size and class
     sent = texts.where("doc_id IS NOT NULL").mapInArrow(prefixes(width, classes), PREFIX)
@@ -363,6 +399,41 @@ def joined(docs: DataFrame, width: int = 5) -> DataFrame:
     return out.select("doc_id", F.col("n").alias("n_shingles"), alone.alias("component_id"))
 
 
+def class_links(texts: DataFrame, classified: DataFrame, classes: np.ndarray, width: int) -> DataFrame:
+    """u, v of node: every pair of classes whose sets reach the similarity, whatever else links them."""
+    sent = texts.where("doc_id IS NOT NULL").mapInArrow(prefixes(width, classes), PREFIX).distinct()
+    keys = classified.select("n", "d1", "node", "vec")
+    members = materialize(sent.join(keys.drop("vec"), ["n", "d1"]).select("token", "early", "n", "node"), "ngram-members")
+    several = members.groupBy("token").agg(F.min("node").alias("lo"), F.max("node").alias("hi"), F.max("early").alias("some"))
+    located = members.join(several.where("lo <> hi AND some").select("token"), "token")
+    rows = located.join(keys.select("node", "vec"), "node").select("token", "early", "node", "n", "vec")
+    pairs = rows.repartition("token").sortWithinPartitions("token").mapInArrow(bucket_pairs, "a long, b long").distinct()
+    near = materialize(bounded(materialize(pairs, "ngram-pairs"), classified), "ngram-near")
+    return verified(near, texts, width)
+
+
+def linked_pairs(docs: DataFrame, width: int = 5) -> DataFrame:
+    """u, v: every linked pair of different sets, each by the smallest doc_id that has it."""
+    small_batches(docs.sparkSession)
+    texts = docs.select("doc_id", "text")
+    _, classified, classes = described_texts(texts, width)
+    return class_links(texts, classified, classes, width)
+
+
+def link_counts(docs: DataFrame, width: int = 5) -> DataFrame:
+    """One row per document: doc_id, n_shingles, class_id (smallest doc_id of the same set), n_links to other classes."""
+    small_batches(docs.sparkSession)
+    texts = docs.select("doc_id", "text")
+    points, classified, classes = described_texts(texts, width)
+    pairs = materialize(class_links(texts, classified, classes, width), "ngram-links")
+    each = pairs.select(F.col("u").alias("node")).unionByName(pairs.select(F.col("v").alias("node"))).groupBy("node").agg(F.count(F.lit(1)).alias("n_links"))
+    heads = classified.select("n", "d1", "d2", "node").join(each, "node", "left")
+    out = points.join(heads, ["n", "d1", "d2"], "left")
+    own = F.when(F.col("n") == 0, F.col("doc_id")).when(F.col("doc_id").isNotNull(), F.col("node"))
+    counted = F.when(F.col("doc_id").isNotNull(), F.coalesce("n_links", F.lit(0)))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), own.alias("class_id"), counted.alias("n_links"))
+
+
 def one_per_component(docs: DataFrame) -> DataFrame:
     """docs without those linked, over any number of links, to a document of smaller doc_id."""
     gone = joined(docs).where("doc_id <> component_id").select("doc_id")

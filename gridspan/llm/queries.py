@@ -15,6 +15,10 @@ def op1_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.joined(documents(spark, sf_dir))
 
 
+def op1_ngram_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.link_counts(documents(spark, sf_dir))
+
+
 def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/labels.parquet")
     model = toxicity.fit(*toxicity.sample(docs, labels, "toxic", in_training("doc_id", 5, 0), toxicity.SAMPLE_DOCS))
@@ -75,6 +79,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
     for f in (
         op1_ngram_join,
+        op1_ngram_links,
         op2_toxicity,
         op3_exact_dedup,
         op4_source_mix,
@@ -102,6 +107,22 @@ e AS MATERIALIZED (SELECT u, v FROM p JOIN n x ON x.doc_id = u JOIN n y ON y.doc
 b AS MATERIALIZED (SELECT u, v FROM e UNION ALL SELECT v, u FROM e),
 r(doc_id, c) AS (SELECT doc_id, doc_id FROM documents UNION SELECT b.v, r.c FROM r JOIN b ON b.u = r.doc_id)
 SELECT doc_id, coalesce(max(n.n), 0) AS n_shingles, min(c) AS component_id FROM r LEFT JOIN n USING (doc_id) GROUP BY doc_id
+""",
+    "op1_ngram_links": r"""
+WITH d AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w
+  FROM documents),
+s AS MATERIALIZED (
+  SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) >= 5 THEN list_transform(range(1, len(w) - 3), lambda k: array_to_string(w[k:k + 4], ' '))
+                                      WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END) AS g
+  FROM d),
+h AS MATERIALIZED (SELECT doc_id, count(*) AS n, md5(string_agg(g, chr(10) ORDER BY g)) AS h FROM s GROUP BY doc_id),
+c AS MATERIALIZED (SELECT doc_id, n, min(doc_id) OVER (PARTITION BY h) AS class_id FROM h),
+t AS MATERIALIZED (SELECT doc_id, g, n FROM s JOIN c USING (doc_id) WHERE doc_id = class_id),
+p AS MATERIALIZED (SELECT a.doc_id AS u, b.doc_id AS v, a.n AS x, b.n AS y, count(*) AS i FROM t a JOIN t b ON a.g = b.g AND a.doc_id <> b.doc_id GROUP BY ALL),
+e AS (SELECT u, count(*) AS n_links FROM p WHERE 100 * i >= 80 * (x + y - i) GROUP BY u)
+SELECT doc_id, coalesce(c.n, 0) AS n_shingles, coalesce(class_id, doc_id) AS class_id, coalesce(n_links, 0) AS n_links
+FROM documents LEFT JOIN c USING (doc_id) LEFT JOIN e ON u = class_id
 """,
     "op3_exact_dedup": r"""
 WITH t AS (

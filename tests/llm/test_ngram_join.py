@@ -71,6 +71,21 @@ def test_given_documents(spark, sf_dir):
     assert result(ngram_join.joined(df)) == brute(rows)
 
 
+def test_links_are_all_pairs_of_classes(spark, family):
+    """Pairs within a component count too: 40 near copies of one text are linked each with each."""
+    base = [f"x{k}" for k in range(200)]
+    rows = family + [(1000 + k, " ".join([*base[: 3 * k], f"y{k}", *base[3 * k + 1 :]])) for k in range(40)] + [(2000, None), (2001, family[0][1])]
+    sets = {d: {tuple(w[i : i + 5]) for i in range(len(w) - 4)} if len(w := words(t)) >= 5 else ({tuple(w)} if w else set()) for d, t in rows}
+    head = {d: min(x for x in sets if sets[x] == sets[d]) if sets[d] else d for d in sets}
+    heads = [d for d in sets if head[d] == d and sets[d]]
+    want = {(a, b) for a in heads for b in heads if a < b and 100 * (i := len(sets[a] & sets[b])) >= 80 * (len(sets[a]) + len(sets[b]) - i)}
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = [tuple(sorted(r)) for r in ngram_join.linked_pairs(df).collect()]
+    assert len(got) == len(set(got)) and set(got) == want and sum(a >= 1000 for a, _ in want) == 40 * 39 // 2
+    counts = {r["doc_id"]: (r["n_shingles"], r["class_id"], r["n_links"]) for r in ngram_join.link_counts(df).collect()}
+    assert counts == {d: (len(sets[d]), head[d], sum(head[d] in x for x in want)) for d in sets}
+
+
 def test_edges(spark):
     rows = [(1, None, "x"), (2, "", "x"), (3, " \t\n", "y"), (4, "One two", "z"), (5, "one\u000btwo", None), (6, "a b c d e", None), (6, "a b c d e", None), (None, "a b c d e", None), (7, "A B C D E", None)]
     df = spark.createDataFrame(rows, "doc_id long, text string, d1 string")

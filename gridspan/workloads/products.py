@@ -96,6 +96,13 @@ def compact_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return X.compact_ids(e)[0].select("i", "j")
 
 
+@query("compact_ids_whole", with_ctes(graphs.SQL["customer_part"], "s AS (SELECT i * 3 + 5 AS i, j * 3 + 5 AS j FROM entries)", "ids AS (SELECT i, row_number() OVER (ORDER BY i) - 1 AS k FROM (SELECT i FROM s UNION SELECT j FROM s))", select="SELECT a.k AS i, b.k AS j FROM s JOIN ids a ON a.i = s.i JOIN ids b ON b.i = s.j"))
+def compact_ids_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every entry of the graph, with gaps between the ids."""
+    e = graphs.entries(spark, sf_dir, "customer_part").select((F.col("i") * 3 + 5).alias("i"), (F.col("j") * 3 + 5).alias("j"), "v")
+    return X.compact_ids(e)[0].select("i", "j")
+
+
 @query("permuted_view", with_ctes(graphs.SQL["host_target"], "n AS (SELECT max(greatest(i, j)) + 1 AS n FROM entries)", "vert AS (SELECT unnest(range((SELECT n FROM n))) AS i)", parts_cte("random", 4), "o AS (SELECT i, row_number() OVER (ORDER BY part, i) - 1 AS k FROM parts)", select="SELECT a.k AS i, b.k AS j FROM entries e JOIN o a ON a.i = e.i JOIN o b ON b.i = e.j"))
 def permuted_view(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = Graph.named(spark, sf_dir, "host_target")

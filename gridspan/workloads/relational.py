@@ -26,6 +26,16 @@ def edge_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return e.where((F.col("i") < F.col("j")) & F.col("i").between(10, 500) & (F.col("i") % 4).isin(1, 3)).agg(F.count(F.lit(1)).alias("n"), F.sum("i").alias("ids"))
 
 
+@query("edge_filter_cut", with_ctes(*BASE, parts_cte("block", 16), "d AS (SELECT i, count(*) AS d FROM entries GROUP BY i)", select="SELECT count(*) AS n, CAST(sum(e.i) AS BIGINT) AS ids FROM entries e JOIN d ON d.i = e.i JOIN parts a ON a.i = e.i JOIN parts b ON b.i = e.j WHERE e.i < e.j AND d.d > 1 AND a.part <> b.part"))
+def edge_filter_cut(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Cut edges of the whole graph whose smaller end has further ones."""
+    g = main(spark, sf_dir)
+    parts = g.parts("block", 16).select("i", "part")
+    some = g.vertices.where("nnz > 1").select("i").join(parts.withColumnRenamed("part", "a"), "i")
+    e = g.entries.where("i < j").join(some, "i").join(parts.select(F.col("i").alias("j"), F.col("part").alias("b")), "j")
+    return e.where("a <> b").agg(F.count(F.lit(1)).alias("n"), F.sum("i").alias("ids"))
+
+
 @query("join_broadcast", "SELECT n_name, r_name, count(*) AS customers FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY n_name, r_name")
 def join_broadcast(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Dimensions of a fixed size are broadcast."""

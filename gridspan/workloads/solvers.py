@@ -158,7 +158,7 @@ def spectral_uses(spark: SparkSession, sf_dir: str) -> DataFrame:
     g, _, r = solved(spark, sf_dir)
     clusters = P.spectral_clusters(r, 3).agg(F.count(F.lit(1)).alias("n"), F.countDistinct("cluster").alias("k")).first()
     scores = P.spectral_anomaly(r).agg(F.count(F.lit(1)).alias("n"), F.min("score").alias("lo")).first()
-    pairs = g.entries.select("i", "j").limit(50)
-    times = P.commute_time(r, X.row_degrees(g.entries), pairs, float(g.entries.count())).agg(F.count(F.lit(1)).alias("n"), F.min("time").alias("lo")).first()
-    ok = {"clusters": clusters["n"] == g.n and clusters["k"] <= 3, "anomaly": scores["n"] == g.n and scores["lo"] >= 0, "commute": times["n"] == 50 and times["lo"] >= 0}
+    z = g.entries.count()
+    times = P.commute_time(r, X.row_degrees(g.entries), g.entries.select("i", "j"), float(z)).agg(F.count(F.lit(1)).alias("n"), F.min("time").alias("lo")).first()
+    ok = {"clusters": clusters["n"] == g.n and clusters["k"] <= 3, "anomaly": scores["n"] == g.n and scores["lo"] >= 0, "commute": times["n"] == z and times["lo"] >= 0}
     return spark.createDataFrame([(k, int(v)) for k, v in ok.items()], "name STRING, got INT")

@@ -1,6 +1,8 @@
 """Worked examples, invariants and edge cases of layouts, products, partitioners and solvers."""
 
+import collections
 import itertools
+import types
 
 import numpy as np
 import pytest
@@ -17,7 +19,7 @@ from gridspan.operators import measures as M
 from gridspan.operators import parts as P
 from gridspan.operators import spmv as S
 from gridspan.plans import published as T
-from gridspan.sources import generators, tables
+from gridspan.sources import generators, graphs, tables
 
 
 def entries_of(spark, pairs, both=True):
@@ -244,3 +246,30 @@ def test_files_round_trip(spark, tmp_path):
     assert got == {(0, 0), (1, 0), (0, 1), (3, 2), (2, 3)}
     P.save_parts(P.block_parts(spark.range(8).withColumnRenamed("id", "i"), 8, 2), f"{tmp_path}/parts", "path", "block", 2)
     assert P.load_parts(spark, f"{tmp_path}/parts", "path", "block", 2).count() == 8
+
+
+def test_whole_graph_is_compacted_and_filtered(spark, sf_dir):
+    from gridspan.workloads import QUERIES
+
+    e = graphs.entries(spark, sf_dir, "customer_part")
+    ids = e.select(F.explode(F.array("i", "j")).alias("i")).distinct().count()
+    got = QUERIES["compact_ids_whole"](spark, sf_dir).agg(F.count(F.lit(1)), F.max(F.greatest("i", "j")), F.min(F.least("i", "j"))).first()
+    assert tuple(got) == (e.count(), ids - 1, 0)
+    edges = [(r["i"], r["j"]) for r in graphs.entries(spark, sf_dir, "doc_token").collect()]
+    n, degree = graphs.vertex_count(spark, sf_dir, "doc_token"), collections.Counter(i for i, _ in edges)
+    part = {r["i"]: r["part"] for r in P.block_parts(spark.range(n).withColumnRenamed("id", "i"), n, 16).collect()}
+    want = [i for i, j in edges if i < j and degree[i] > 1 and part[i] != part[j]]
+    assert tuple(QUERIES["edge_filter_cut"](spark, sf_dir).first()) == (len(want), sum(want))
+
+
+def test_commute_times_of_all_entries(spark, sf_dir, monkeypatch):
+    from gridspan.plans.study import Graph
+    from gridspan.workloads import solvers
+
+    e = entries_of(spark, PATH)
+    lap = X.laplacian(e)
+    values, vectors = np.linalg.eigh(dense(lap, 8))
+    u = spark.createDataFrame([(i, vectors[i, ::-1].tolist()) for i in range(8)], "i LONG, u ARRAY<DOUBLE>")
+    r = types.SimpleNamespace(values=values[::-1], vectors=u)
+    monkeypatch.setattr(solvers, "solved", lambda *_: (Graph(spark, "test:path", e, 8), lap, r))
+    assert {x["name"]: x["got"] for x in solvers.spectral_uses(spark, sf_dir).collect()} == {"clusters": 1, "anomaly": 1, "commute": 1}

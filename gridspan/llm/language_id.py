@@ -21,25 +21,49 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Bounds of the learning sample: documents and bytes of a language, bytes taken of one document.
+#: Bounds of the learning sample: documents and bytes of a language, characters sent of one document.
 SAMPLE_DOCS, DICTIONARY_BYTES, DOC_BYTES = 200, 96_000, 2_000
 #: Bytes of a piece; zstandard's level; least relative margin of an answer that is not rejected.
 PIECE, LEVEL, MARGIN = 4_000, 6, 0.01
+#: Places of a long text that learning takes pieces from.
+PLACES = 4
 PREDICTED = "doc_id long, lang_pred string, score double, rejected boolean"
 UNKNOWN = "und"
 
 
+def spread(body: bytes, size: int) -> bytes:
+    """size bytes of a body at most, in pieces from its start to its end."""
+    if len(body) <= size:
+        return body
+    step = size // PLACES
+    return b"".join(body[k * (len(body) - step) // (PLACES - 1) :][:step] for k in range(PLACES))
+
+
+def dictionary(bodies: list[bytes]) -> bytes:
+    """All bodies in their order; the long ones share evenly what the short ones leave of the size."""
+    room = DICTIONARY_BYTES - len(bodies)  # a separator each
+    share = 0
+    for k, n in enumerate(sorted(map(len, bodies))):
+        share = room // (len(bodies) - k)
+        if n > share:
+            break
+        room -= n
+    return b"\n".join(spread(b, share) for b in bodies)
+
+
 def learned(docs: DataFrame, training: Column) -> dict[str, bytes]:
     """Dictionary content of each language, from a bounded sample of the rows for which training holds."""
     order = Window.partitionBy("lang").orderBy("mark", "doc_id")
     rows = docs.where(training & F.col("lang").isNotNull() & F.col("doc_id").isNotNull())
-    chosen = rows.select("lang", "doc_id", F.xxhash64("doc_id").alias("mark")).withColumn("k", F.row_number().over(order)).where(F.col("k") <= SAMPLE_DOCS).select("doc_id").distinct()
+    chosen = rows.select("lang", "doc_id", F.xxhash64("doc_id").alias("mark")).withColumn("k", F.row_number().over(order)).where(F.col("k") <= SAMPLE_DOCS).select("doc_id", "mark").distinct()
     texts = rows.join(F.broadcast(chosen), "doc_id").where(F.length("text") > 0)  # at most SAMPLE_DOCS ids a language
-    texts = texts.select("lang", "doc_id", F.substring("text", 1, DOC_BYTES).alias("text"))
+    step = DOC_BYTES // PLACES
+    pieces = [F.substring("text", F.floor(F.lit(k) * (F.length("text") - step) / (PLACES - 1)).cast("int") + 1, F.lit(step)) for k in range(PLACES)]
+    texts = texts.select("lang", "mark", F.when(F.length("text") <= DOC_BYTES, F.col("text")).otherwise(F.concat(*pieces)).alias("text")).distinct()
     out: dict[str, list[bytes]] = {}
-    for r in sorted(texts.collect(), key=lambda r: (r["lang"], r["doc_id"], r["text"])):
+    for r in sorted(texts.collect(), key=lambda r: (r["lang"], r["mark"], r["text"])):
         out.setdefault(r["lang"], []).append(plain(r["text"]))
-    return {lang: b"\n".join(parts)[:DICTIONARY_BYTES] for lang, parts in sorted(out.items())}
+    return {lang: dictionary(bodies) for lang, bodies in sorted(out.items())}
 
 
 def plain(text: str) -> bytes:

@@ -4,6 +4,7 @@ import zlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from gridspan.llm import language_id, quality_cnn, toxicity
@@ -41,6 +42,14 @@ def test_language(spark):
     assert np.mean([r["lang_pred"] == t for r, t in rows]) > 0.95
 
 
+def test_languages_are_learned_from_all_sampled_texts(spark):
+    """Every sampled document reaches the dictionary, with its end as with its start."""
+    rows = [(k, f"start{chr(97 + k // 26)}{chr(97 + k % 26)}z " + "filler " * 900 + f"end{chr(97 + k // 26)}{chr(97 + k % 26)}z", "en") for k in range(language_id.SAMPLE_DOCS)]
+    content = language_id.learned(spark.createDataFrame(rows, "doc_id long, text string, lang string"), F.lit(True))["en"]
+    assert len(content) <= language_id.DICTIONARY_BYTES
+    assert all(word.encode() in content for _, text, _ in rows for word in (text.split()[0], text.split()[-1]))
+
+
 def test_defined_cases(spark):
     model = toxicity.fit(["good day", "you idiot"] * 40, [0, 1] * 40)
     got = toxicity.scored(odd(spark), model).collect()

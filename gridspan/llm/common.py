@@ -7,9 +7,10 @@ lineage, so that a lost executor costs a re-read and not a re-run of everything
 from __future__ import annotations
 
 import atexit
+import ctypes
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -74,6 +75,33 @@ def with_row_id(df: DataFrame, name: str = "_row") -> DataFrame:
     return stored(df).select("*", place.alias(name))
 
 
+def finished(spark: SparkSession, *frames: DataFrame) -> None:
+    """Delete scratch tables that nothing reads any more, and let Spark's cleaner drop the shuffle files behind them."""
+    remove(spark, *frames)
+    spark._jvm.System.gc()
+
+
+def give_back() -> None:
+    """Return memory that NumPy and Arrow have freed to the system: idle workers hold little beside the executor's heap."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # a C library without it
+        pass
+
+
+def trimmed(kernel: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The kernel, after whose end the worker gives freed memory back."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from kernel(batches)
+        finally:
+            give_back()
+
+    return run
+
+
 #: Rows of an Arrow batch of whole texts: bounds what JVM and worker hold of them at once.
 BATCH_ROWS = 1000
 

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialize, small_batches
+from .common import materialize, small_batches, trimmed
 from .components import components
 from .shingles import shingle_sets
 
@@ -132,7 +132,7 @@ def prefixes(width: int, counts: np.ndarray):
                 if (n, *d) in met:
                     continue
                 met[(n, *d)] = None
-                if len(met) > 200_000:
+                if len(met) > MET:
                     del met[next(iter(met))]
                 key = classes[(s % np.uint64(CELLS)).astype(np.int64)] | (s >> np.uint64(16))
                 # a set keeps ceil(4n / 5) shingles at least, so n // 5 + 1 of its first meet the partner's;
@@ -150,6 +150,10 @@ def prefixes(width: int, counts: np.ndarray):
     return run
 
 
+#: Sets that a task remembers as sent already.
+MET = 20_000
+
+
 def keep_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Kernel: the pairs whose fine bound lets the similarity be reached."""
     for b in batches:
@@ -159,6 +163,10 @@ def keep_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([some["a"], some["b"]], names=["a", "b"])
 
 
+#: Pairs of nodes whose count vectors are compared at once.
+SLICE_PAIRS = 1 << 14
+
+
 class Forest:
     """Packed R-trees over count vectors, one per bucket, joined with themselves level by level.
 
@@ -169,7 +177,7 @@ class Forest:
         self.order = np.lexsort((*vec.T[:3], n // 8, bucket))
         bucket, n, comp = bucket[self.order], n[self.order], comp[self.order]
         self.early = early[self.order]
-        self.levels = [(vec[self.order].astype(np.int32), n, n, comp, comp, None)]
+        self.levels = [(vec[self.order], n, n, comp, comp, None)]
         size = LEAF
         while True:
             fresh = np.concatenate([[True], bucket[1:] != bucket[:-1]])
@@ -193,7 +201,7 @@ class Forest:
         """The same pairs, a bounded number at a time."""
         top = len(self.levels) - 1
         left = right = np.arange(len(self.levels[top][1]))
-        step = 1 << 13
+        step = SLICE_PAIRS // 8
         stack = [(top, left[a : a + step], right[a : a + step]) for a in range(0, len(left), step)]
         while stack:  # in slices, so that memory stays bounded
             depth, a, b = stack.pop()
@@ -221,7 +229,7 @@ class Forest:
         if depth == 0:  # the smaller of two points has the bucket's token among its earlier ones
             fine &= (x != y) & ((self.early[x] & (nlo[x] <= nlo[y])) | (self.early[y] & (nlo[y] <= nlo[x])))
         x, y = x[fine], y[fine]
-        keep = 9 * np.minimum(hi[x], hi[y]).sum(axis=1) >= 4 * (nlo[x] + nlo[y])
+        keep = 9 * np.minimum(hi[x], hi[y]).sum(axis=1, dtype=np.int64) >= 4 * (nlo[x] + nlo[y])
         return x[keep], y[keep]
 
 
@@ -307,7 +315,7 @@ def bounded(pairs: DataFrame, classified: DataFrame) -> DataFrame:
     """The pairs (a, b of node) that the bound of their fine points lets through."""
     ends = classified.select("node", "n", "fine")
     both = pairs.join(ends.toDF("a", "n_a", "fine_a"), "a").join(ends.toDF("b", "n_b", "fine_b"), "b")
-    return both.select("a", "b", "n_a", "n_b", "fine_a", "fine_b").mapInArrow(keep_pairs, "a long, b long")
+    return both.select("a", "b", "n_a", "n_b", "fine_a", "fine_b").mapInArrow(trimmed(keep_pairs), "a long, b long")
 
 
 def verified(pairs: DataFrame, texts: DataFrame, width: int) -> DataFrame:
@@ -321,7 +329,7 @@ def verified(pairs: DataFrame, texts: DataFrame, width: int) -> DataFrame:
                 rows = [(ids[lo + k], s.view(np.int64)) for k, s in shingle_sets(b["text"].slice(lo, 256), width)]
                 yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.list_(pa.int64()))], names=["doc_id", "s"])
 
-    chosen = texts.join(needed.hint("shuffle_hash"), "doc_id").mapInArrow(sets, "doc_id long, s array<long>")
+    chosen = texts.join(needed.hint("shuffle_hash"), "doc_id").mapInArrow(trimmed(sets), "doc_id long, s array<long>")
     chosen = materialize(chosen, "ngram-sets")
     left, right = chosen.select(F.col("doc_id").alias("a"), F.col("s").alias("sa")), chosen.select(F.col("doc_id").alias("b"), F.col("s").alias("sb"))
     met = pairs.join(left, "a").join(right, "b").withColumn("i", F.size(F.array_intersect("sa", "sb")))
@@ -338,7 +346,7 @@ def open_buckets(members: DataFrame, comp: DataFrame) -> DataFrame:
 
 def described_texts(texts: DataFrame, width: int) -> tuple[DataFrame, DataFrame, np.ndarray]:
     """(a point per document, one per class of equal sets, frequency classes of the shingles' cells)."""
-    described = materialize(texts.mapInArrow(describe(width), SETS), "ngram-points")
+    described = materialize(texts.mapInArrow(trimmed(describe(width)), SETS), "ngram-points")
     points = described.where("chunk IS NULL").select("doc_id", "n", "d1", "d2", "vec", "fine")
     counts = np.zeros(CELLS, np.int64)
     for r in described.where("chunk IS NOT NULL").select("chunk", "cells").groupBy("chunk").applyInArrow(add_cells, "chunk int, cells binary").collect():  # a table of fixed size
@@ -357,7 +365,7 @@ def joined(docs: DataFrame, width: int = 5) -> DataFrame:
     points, classified, classes = described_texts(texts, width)
 
     # documents to buckets: all rows of a token lie together, by size and class
-    sent = texts.where("doc_id IS NOT NULL").mapInArrow(prefixes(width, classes), PREFIX)
+    sent = texts.where("doc_id IS NOT NULL").mapInArrow(trimmed(prefixes(width, classes)), PREFIX)
     by_token = Window.partitionBy("token").orderBy("n", "d1")
     bucket = sent
     for c in ("n", "d1", "early"):
@@ -388,7 +396,7 @@ def joined(docs: DataFrame, width: int = 5) -> DataFrame:
     links = materialize(links.unionByName(verified(near2, texts, width)), "ngram-links")
     located = open_buckets(members, materialize(components(links, "ngram-comp"), "ngram-comp"))
     rest = located.join(keys.select("node", "vec"), "node").select("pivot", "token", "early", "node", "comp", "n", "vec")
-    more = rest.repartition("pivot").sortWithinPartitions("pivot", "token").mapInArrow(tree_pairs, "a long, b long").distinct()
+    more = rest.repartition("pivot").sortWithinPartitions("pivot", "token").mapInArrow(trimmed(tree_pairs), "a long, b long").distinct()
     more = materialize(bounded(more, classified), "ngram-tree")
     links2 = materialize(verified(more, texts, width), "ngram-links")
     final = components(links.unionByName(links2), "ngram-comp")
@@ -401,13 +409,13 @@ def joined(docs: DataFrame, width: int = 5) -> DataFrame:
 
 def class_links(texts: DataFrame, classified: DataFrame, classes: np.ndarray, width: int) -> DataFrame:
     """u, v of node: every pair of classes whose sets reach the similarity, whatever else links them."""
-    sent = texts.where("doc_id IS NOT NULL").mapInArrow(prefixes(width, classes), PREFIX).distinct()
+    sent = texts.where("doc_id IS NOT NULL").mapInArrow(trimmed(prefixes(width, classes)), PREFIX).distinct()
     keys = classified.select("n", "d1", "node", "vec")
     members = materialize(sent.join(keys.drop("vec"), ["n", "d1"]).select("token", "early", "n", "node"), "ngram-members")
     several = members.groupBy("token").agg(F.min("node").alias("lo"), F.max("node").alias("hi"), F.max("early").alias("some"))
     located = members.join(several.where("lo <> hi AND some").select("token"), "token")
     rows = located.join(keys.select("node", "vec"), "node").select("token", "early", "node", "n", "vec")
-    pairs = rows.repartition("token").sortWithinPartitions("token").mapInArrow(bucket_pairs, "a long, b long").distinct()
+    pairs = rows.repartition("token").sortWithinPartitions("token").mapInArrow(trimmed(bucket_pairs), "a long, b long").distinct()
     near = materialize(bounded(materialize(pairs, "ngram-pairs"), classified), "ngram-near")
     return verified(near, texts, width)
 

@@ -10,7 +10,7 @@
 4. In each bucket every point is first paired with the bucket's smallest one and with those right
    before it, so that a group of near copies links up through pairs linear in its size.
 5. Buckets that still hold points of different components are indexed by R-trees over the count
-   vectors. Pairs of nodes whose bound misses the required overlap, or that lie in one component
+   vectors; a bucket of many members is split in blocks, and each two blocks meet in a tree join. Pairs of nodes whose bound misses the required overlap, or that lie in one component
    already, are cut; the rest is descended to pairs of points.
 6. Pairs that the bound lets through are verified with their whole sets; links make components.
 
@@ -233,6 +233,8 @@ class Forest:
         return x[keep], y[keep]
 
 
+#: Members of a block of a large bucket, and rows of a pivot from which on its buckets are dealt one by one.
+BLOCK = 2048
 #: Rows that a task joins at once at least, so that small buckets share their cost.
 HELD_ROWS = 50_000
 
@@ -241,7 +243,7 @@ def tree_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Kernel over rows sorted by pivot and token: R-tree self-joins of whole buckets, many at a time.
 
     Documents that share one bucket mostly share more, and these have the same pivot (their smallest
-    node), so a pair is given once for all buckets of a pivot.
+    node), so a pair is given once for all buckets of a pivot that lie in one task.
     """
     held: list[pa.Table] = []
     seen = np.zeros((0, 2), np.int64)  # pairs given for the pivot that goes on
@@ -341,7 +343,23 @@ def open_buckets(members: DataFrame, comp: DataFrame) -> DataFrame:
     located = members.join(comp, "node", "left").select("token", "early", "n", "node", F.coalesce("component", "node").alias("comp"))
     located = materialize(located, "ngram-located")
     several = located.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.max("early").alias("some"), F.count(F.lit(1)).alias("size"), F.min("node").alias("pivot"))
-    return located.join(several.where("lo <> hi AND some").select("token", "size", "pivot"), "token")
+    several = several.where("lo <> hi AND some").select("token", "size", "pivot")
+    # a pivot with many rows is dealt by bucket: a pair may then be given more than once, and is made distinct later
+    rows = several.groupBy("pivot").agg(F.sum("size").alias("rows"))
+    return located.join(several.join(rows, "pivot"), "token")
+
+
+def in_cells(located: DataFrame, size: str) -> DataFrame:
+    """located with ``share`` to deal it by; buckets of more than BLOCK members become cells of two blocks of them.
+
+    Each two blocks of a bucket meet in one cell, so that no pair is lost and no task holds a large bucket.
+    """
+    blocks = F.ceil(F.col(size) / BLOCK)
+    own = F.pmod(F.xxhash64("node", F.lit(17)), blocks)
+    cells = F.transform(F.sequence(F.lit(0).cast("long"), blocks - 1), lambda c: F.xxhash64("token", F.least(own, c), F.greatest(own, c)))
+    split = located.withColumn("token", F.explode(F.when(blocks <= 1, F.array("token")).otherwise(cells)))
+    share = F.when((F.col("rows") > BLOCK) | (F.col(size) > BLOCK), F.pmod(F.xxhash64("token", F.lit(23)), F.lit(1 << 20))).otherwise(F.lit(-1))
+    return split.withColumn("share", share)
 
 
 def described_texts(texts: DataFrame, width: int) -> tuple[DataFrame, DataFrame, np.ndarray]:
@@ -395,8 +413,8 @@ def joined(docs: DataFrame, width: int = 5) -> DataFrame:
     near2 = materialize(bounded(tried, classified), "ngram-star")
     links = materialize(links.unionByName(verified(near2, texts, width)), "ngram-links")
     located = open_buckets(members, materialize(components(links, "ngram-comp"), "ngram-comp"))
-    rest = located.join(keys.select("node", "vec"), "node").select("pivot", "token", "early", "node", "comp", "n", "vec")
-    more = rest.repartition("pivot").sortWithinPartitions("pivot", "token").mapInArrow(trimmed(tree_pairs), "a long, b long").distinct()
+    rest = in_cells(located, "size").join(keys.select("node", "vec"), "node").select("pivot", "token", "early", "node", "comp", "n", "vec", "share")
+    more = rest.repartition("pivot", "share").sortWithinPartitions("pivot", "token").drop("share").mapInArrow(trimmed(tree_pairs), "a long, b long").distinct()
     more = materialize(bounded(more, classified), "ngram-tree")
     links2 = materialize(verified(more, texts, width), "ngram-links")
     final = components(links.unionByName(links2), "ngram-comp")
@@ -412,9 +430,9 @@ def class_links(texts: DataFrame, classified: DataFrame, classes: np.ndarray, wi
     sent = texts.where("doc_id IS NOT NULL").mapInArrow(trimmed(prefixes(width, classes)), PREFIX).distinct()
     keys = classified.select("n", "d1", "node", "vec")
     members = materialize(sent.join(keys.drop("vec"), ["n", "d1"]).select("token", "early", "n", "node"), "ngram-members")
-    several = members.groupBy("token").agg(F.min("node").alias("lo"), F.max("node").alias("hi"), F.max("early").alias("some"))
-    located = members.join(several.where("lo <> hi AND some").select("token"), "token")
-    rows = located.join(keys.select("node", "vec"), "node").select("token", "early", "node", "n", "vec")
+    several = members.groupBy("token").agg(F.min("node").alias("lo"), F.max("node").alias("hi"), F.max("early").alias("some"), F.count(F.lit(1)).alias("size"))
+    located = members.join(several.where("lo <> hi AND some").select("token", "size", F.lit(0).alias("rows")), "token")
+    rows = in_cells(located, "size").join(keys.select("node", "vec"), "node").select("token", "early", "node", "n", "vec")
     pairs = rows.repartition("token").sortWithinPartitions("token").mapInArrow(trimmed(bucket_pairs), "a long, b long").distinct()
     near = materialize(bounded(materialize(pairs, "ngram-pairs"), classified), "ngram-near")
     return verified(near, texts, width)

@@ -53,7 +53,7 @@ def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_suffix_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = suffix_repeats.removed(documents(spark, sf_dir))
-    return found.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+    return found.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"), F.size("passages").cast("long").alias("n_passages"))
 
 
 def op9_window_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

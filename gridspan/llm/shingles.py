@@ -35,22 +35,30 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def rolling(data: np.ndarray) -> np.ndarray:
-    """Prefix sums of byte numbers times powers; hash of [a, b) is (P[b] - P[a]) * down[a]."""
+    """Prefix sums of byte numbers (or given numbers) times powers; hash of [a, b) is (P[b] - P[a]) * down[a]."""
     out = np.zeros(len(data) + 1, np.uint64)
+    numbers = BYTE_NUMBER[data] if data.dtype == np.uint8 else data
     with np.errstate(over="ignore"):
-        np.cumsum(BYTE_NUMBER[data] * powers(len(data) + 1)[0][: len(data)], out=out[1:])
+        np.cumsum(numbers * powers(len(data) + 1)[0][: len(data)], out=out[1:])
     return out
 
 
+def word_numbers(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """A number for each word of the bytes, without case of A-Z."""
+    if not len(starts):
+        return np.zeros(0, np.uint64)
+    sums, down = rolling(LOWER[data]), powers(len(data) + 1)[1]
+    with np.errstate(over="ignore"):
+        return mix64((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
+
+
 def shingle_sets(column: pa.Array, width: int = 5) -> Iterator[tuple[int, np.ndarray]]:
     """(row, sorted distinct shingle numbers) of each row; fewer words than width make one shingle."""
     salt = mix64(np.arange(11, 11 + width, dtype=np.uint64)) | np.uint64(1)
     for lo, hi, data, offsets in text_slices(column):
         starts, ends = word_bounds(data, offsets)
         with np.errstate(over="ignore"):
-            sums = rolling(LOWER[data])
-            down = powers(len(data) + 1)[1]
-            word = mix64((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)) if len(starts) else np.zeros(0, np.uint64)
+            word = word_numbers(data, starts, ends)
             n = max(0, len(word) - width + 1)
             all_of = np.zeros(n, np.uint64)
             for k in range(width):

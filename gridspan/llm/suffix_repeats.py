@@ -1,19 +1,23 @@
-"""Repeated byte strings across documents: enhanced suffix arrays with common-prefix interval trees.
+"""Repeated strings across documents: enhanced suffix arrays with common-prefix interval trees.
 
-A string of ``length`` bytes that starts at two places is a repeat. To bring equal strings
-together without sending every start, each start is owned by an anchor, the smallest k-gram of its
-string (leftmost of equals): equal strings have equal anchors at equal offsets, so each pair of
-equal starts meets in exactly one bucket, that of the anchor. Consecutive starts with one owner
-form a segment.
+Two units are searched at once: strings of ``length`` bytes, which are removed, and strings of
+``words`` words without case and white space, which are reported as passages. To bring equal
+strings together without sending every start, each start is owned by an anchor, the smallest
+k-gram of its string (leftmost of equals): equal strings have equal anchors at equal offsets, so
+each pair of equal starts meets in exactly one bucket, that of the anchor. Consecutive starts with
+one owner form a segment.
 
-1. A scan sends one narrow row per segment: anchor, digest of the segment's bytes, place.
-2. Segments with equal bytes repeat as a whole; an aggregate finds them, so groups of exact copies
+1. A scan sends one narrow row per segment: anchor, digest of the segment, place, symbol before it.
+2. Segments with equal content repeat as a whole; an aggregate finds them, so groups of exact copies
    never meet in pairs. Each distinct segment of an anchor with several is fetched once.
-3. In an anchor's bucket, a suffix array is built over the starts of its distinct segments; a
-   stack scan of the common-prefix lengths gives the interval tree. Intervals of ``length`` or
-   more whose members are preceded by different bytes are the maximal repeat groups, with all
-   their members; the starts below such intervals are the repeats.
-4. Spans of the documents are united and removed.
+3. In an anchor's bucket, a suffix array is built over those starts whose strings are preceded by
+   different symbols (or begin a segment); a stack scan of the common-prefix lengths gives the
+   interval tree. Each interval covers the starts of its members as far as they agree; those with
+   diverse left extensions are the maximal repeat groups (``repeat_groups``, with all occurrences).
+   Starts inside a run that is extended to the left belong to the interval further left.
+4. Anchors with more than ``HOT`` distinct segments are not held by one task: their strings are
+   grouped one by one by a partial aggregate instead.
+5. Spans of the documents are united and removed.
 
 Defined cases: null text is empty; texts shorter than ``length`` keep all bytes; repeated rows are
 documents of their own, told apart by their position in the files, so they repeat each other;
@@ -31,19 +35,24 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, mix64, stored, text_slices, with_row_id
-from .shingles import powers, rolling
-
-LENGTH, GRAM = 400, 48
-SEGMENTS = "anchor long, digest binary, row string, start long, starts long"
-BODIES = "anchor long, digest binary, body binary, starts long"
-RUNS = "anchor long, digest binary, runs array<bigint>"
+from .common import finished, materialize, mix64, small_batches, stored, text_slices, trimmed, with_row_id, word_bounds
+from .shingles import powers, rolling, word_numbers
+
+#: Bytes of a repeat and of its grams; words of a passage (over 50) and of its grams.
+LENGTH, GRAM, WORDS, WORD_GRAM = 400, 48, 51, 8
+#: Distinct segments of an anchor that one task holds.
+HOT = 4096
+#: The low bit of an anchor's number tells its unit.
+BYTE_UNIT, WORD_UNIT = 0, 1
+SEGMENTS = "anchor long, digest binary, row string, start long, starts long, lead long"
+BODIES = "anchor long, digest binary, body binary, starts long, n long, lo long, hi long, hot boolean"
+FOUND = "anchor long, digest binary, runs array<bigint>, grp long, height long, offset long, open boolean"
 #: Positions of a slice are packed in the low bits of the numbers that are compared.
 PLACE_BITS = 24
 
 
 def owners(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
-    """For each start of a string of ``length`` bytes in data: position of its anchor; and all gram numbers."""
+    """For each start of a string of ``length`` symbols in data: position of its anchor; and all gram numbers."""
     sums, down = rolling(data), powers(len(data) + 1)[1]
     with np.errstate(over="ignore"):
         grams = mix64((sums[gram:] - sums[:-gram]) * down[: len(data) - gram + 1])
@@ -72,129 +81,195 @@ def segments_of(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, n
     return first, count, grams[at[first]].view(np.int64)
 
 
-def split(length: int, gram: int):
-    """Kernel: documents to segment rows."""
+def symbols(data: np.ndarray, offsets: np.ndarray, k: int, starts: np.ndarray, numbers: np.ndarray, at: np.ndarray, unit: int) -> np.ndarray:
+    """Bytes or word numbers of row k of a slice."""
+    return data[offsets[k] : offsets[k + 1]] if unit == BYTE_UNIT else numbers[at[k] : at[k + 1]]
+
+
+def leads(before: np.ndarray) -> np.ndarray:
+    """Symbols before starts as longs that are never -1, which stands for the begin of a text."""
+    return (before.astype(np.uint64) & np.uint64(0x7FFFFFFFFFFFFFFF)).view(np.int64)
+
+
+def split(sizes: tuple[tuple[int, int], ...]):
+    """Kernel: documents to segment rows of both units; sizes: (length, gram) by unit."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             rows = b["_row"].to_pylist()
             for lo, hi, data, offsets in text_slices(b["text"], 4 << 20):
-                cols: tuple[list, ...] = ([], [], [], [], [])
+                cols: tuple[list, ...] = ([], [], [], [], [], [])
+                starts_of, ends = word_bounds(data, offsets)
+                numbers, at = word_numbers(data, starts_of, ends), np.searchsorted(starts_of, offsets)
                 for k in range(hi - lo):
-                    body = data[offsets[k] : offsets[k + 1]]
-                    if len(body) < length:
-                        continue
-                    raw = body.tobytes()
-                    first, count, anchor = segments_of(body, length, gram)
-                    starts, counts = first.tolist(), count.tolist()
-                    cols[0].append(anchor)
-                    cols[1].extend(hashlib.blake2b(raw[s : s + n + length - 1], digest_size=16).digest() for s, n in zip(starts, counts, strict=True))
-                    cols[2].extend([rows[lo + k]] * len(starts))
-                    cols[3].append(first)
-                    cols[4].append(count)
+                    for unit, (length, gram) in enumerate(sizes):
+                        body = symbols(data, offsets, k, starts_of, numbers, at, unit)
+                        if not length or len(body) < length:
+                            continue
+                        raw, size = body.tobytes(), body.itemsize
+                        first, count, anchor = segments_of(body, length, gram)
+                        starts, counts = first.tolist(), count.tolist()
+                        cols[0].append((anchor & ~1) | unit)
+                        cols[1].extend(hashlib.blake2b(raw[s * size : (s + n + length - 1) * size], digest_size=16).digest() for s, n in zip(starts, counts, strict=True))
+                        cols[2].extend([rows[lo + k]] * len(starts))
+                        cols[3].append(first)
+                        cols[4].append(count)
+                        cols[5].append(np.where(first > 0, leads(body[np.maximum(first - 1, 0)]), -1))
                 if cols[1]:
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array(np.concatenate(cols[0])), pa.array(cols[1], pa.binary()), pa.array(cols[2], pa.string()), pa.array(np.concatenate(cols[3])), pa.array(np.concatenate(cols[4]))],
-                        names=["anchor", "digest", "row", "start", "starts"],
+                        [pa.array(np.concatenate(cols[0])), pa.array(cols[1], pa.binary()), pa.array(cols[2], pa.string()), *(pa.array(np.concatenate(c)) for c in cols[3:])],
+                        names=["anchor", "digest", "row", "start", "starts", "lead"],
                     )
 
     return run
 
 
-def common_prefix(a: bytes, b: bytes) -> int:
+def common_prefix(a: np.ndarray, b: np.ndarray) -> int:
     n = min(len(a), len(b))
-    if a[:n] == b[:n]:
-        return n
-    x, y = np.frombuffer(a, np.uint8, n), np.frombuffer(b, np.uint8, n)
-    return int(np.argmax(x != y))
+    other = a[:n] != b[:n]
+    return int(np.argmax(other)) if n and other.any() else n
+
+
+class Bucket:
+    """The distinct segments of one anchor: contents, starts, copies, range of the symbols before them."""
+
+    def __init__(self, bodies: list[np.ndarray], starts: list[int], copies: list[int], lows: list[int], highs: list[int], length: int):
+        self.bodies, self.length = bodies, length
+        self.segment = np.repeat(np.arange(len(bodies)), starts)
+        self.start = np.concatenate([np.arange(s) for s in starts])
+        number = []
+        low, high = np.empty(len(self.start), np.int64), np.empty(len(self.start), np.int64)
+        at = 0
+        for body, n, lo, hi in zip(bodies, starts, lows, highs, strict=True):
+            sums, down = rolling(body), powers(len(body) + 1)[1]
+            with np.errstate(over="ignore"):
+                number.append(((sums[length:] - sums[:-length]) * down[: len(body) - length + 1])[:n])
+            low[at], high[at] = lo, hi
+            low[at + 1 : at + n] = high[at + 1 : at + n] = leads(body[: n - 1])
+            at += n
+        _, self.kind, count = np.unique(np.concatenate(number), return_inverse=True, return_counts=True)
+        many = np.bincount(self.kind, np.repeat(copies, starts)) > 1
+        least, most = np.full(len(count), np.iinfo(np.int64).max), np.full(len(count), -1)
+        np.minimum.at(least, self.kind, low)
+        np.maximum.at(most, self.kind, high)
+        diverse = (least < most) | (least == -1)
+        first = np.zeros(len(count), bool)
+        first[self.kind[self.start == 0]] = True
+        self.low, self.high, self.copies = low, high, np.array(copies)
+        #: starts whose strings are met more than once and can't be reached from a string further left in the bucket
+        self.heads = np.flatnonzero(many[self.kind] & (diverse | first)[self.kind])
+
+    def intervals(self) -> Iterator[tuple[int, np.ndarray, bool, bool]]:
+        """(common length, members as places in segment/start, left extensions differ, a member's segment ends there)."""
+        bodies, seg, start = self.bodies, self.segment, self.start
+        suffix = {int(h): bodies[seg[h]][start[h] :] for h in self.heads}  # views, no copies
+        # the suffix array, strings of one kind together; a segment with copies stands twice
+        array = sorted(suffix, key=lambda h: (self.kind[h], suffix[h].astype(">u8").tobytes() if suffix[h].itemsize > 1 else suffix[h].tobytes()))
+        array = [h for h in array for _ in range(2 if self.copies[seg[h]] > 1 else 1)]
+        heights = [common_prefix(suffix[a], suffix[b]) if self.kind[a] == self.kind[b] else 0 for a, b in zip(array, array[1:], strict=False)]
+        stack: list[tuple[int, int]] = []  # open intervals: common length, left end
+        for i, h in enumerate([*heights, 0]):
+            left, h = i, h if h >= self.length else 0
+            while stack and stack[-1][0] > h:
+                height, left = stack.pop()
+                members = np.unique(array[left : i + 1])
+                lo, hi = int(self.low[members].min()), int(self.high[members].max())
+                yield height, members, lo < hi or lo == -1, any(len(suffix[m]) == height for m in members.tolist())
+            if h and (not stack or stack[-1][0] < h):
+                stack.append((h, left))
+
+    def solve(self) -> tuple[list[list[int]], list[tuple[int, int, int, int, bool]]]:
+        """Per segment its repeating runs of starts; and rows (segment, group, common length, start, open) of the maximal groups."""
+        marks = [np.zeros(len(b) + 2, np.int32) for b in self.bodies]
+        groups = []
+        for g, (height, members, diverse, ends) in enumerate(self.intervals()):
+            for m in members.tolist():
+                k, s = int(self.segment[m]), int(self.start[m])
+                marks[k][s] += 1
+                marks[k][s + height - self.length + 1] -= 1
+                if diverse:
+                    groups.append((k, g, height, s, ends))
+        runs = []
+        for m in marks:
+            edge = np.diff(np.concatenate([[0], (np.cumsum(m) > 0).astype(np.int8), [0]]))
+            a, z = np.flatnonzero(edge > 0), np.flatnonzero(edge < 0)
+            runs.append(np.stack([a, z - a], axis=1).ravel().tolist())
+        return runs, groups
+
+
+def as_symbols(body: bytes, anchor: int) -> np.ndarray:
+    return np.frombuffer(body, np.uint64 if anchor & 1 else np.uint8)
+
+
+def _found(rows: list[tuple]) -> pa.RecordBatch:
+    kinds = (pa.int64(), pa.binary(), pa.list_(pa.int64()), pa.int64(), pa.int64(), pa.int64(), pa.bool_())
+    cols = list(zip(*rows, strict=True)) if rows else [[]] * len(kinds)
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["anchor", "digest", "runs", "grp", "height", "offset", "open"])
+
+
+def solve(sizes: tuple[tuple[int, int], ...]):
+    """Kernel over rows sorted by anchor: buckets to runs of their segments (grp null), and to the members of their groups."""
+
+    def flush(rows: list[dict]) -> pa.RecordBatch:
+        anchor = rows[0]["anchor"]
+        bodies = [as_symbols(r["body"], anchor) for r in rows]
+        runs, groups = Bucket(bodies, [r["starts"] for r in rows], [r["n"] for r in rows], [r["lo"] for r in rows], [r["hi"] for r in rows], sizes[anchor & 1][0]).solve()
+        out = [(anchor, r["digest"], x, None, None, None, None) for r, x in zip(rows, runs, strict=True) if x]
+        return _found(out + [(anchor, rows[k]["digest"], None, g, h, s, e) for k, g, h, s, e in groups])
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bucket: list[dict] = []
+        for b in batches:
+            for r in b.to_pylist():
+                if bucket and bucket[0]["anchor"] != r["anchor"]:
+                    yield flush(bucket)
+                    bucket = []
+                bucket.append(r)
+        if bucket:
+            yield flush(bucket)
 
-def repeat_groups(bodies: list[bytes], starts: list[int], length: int) -> tuple[list[tuple[int, list[tuple[int, int]]]], list[set[int]]]:
-    """Maximal repeat groups over segments, and per segment the starts that repeat.
+    return run
 
-    bodies: the segments; starts: how many starts each has. A group is (common length, members as
-    (segment, start)); members that share the byte before them belong to a longer group and give none.
-    """
-    # starts whose string is met once only can't be in a group: numbers of all strings, then bytes decide
-    numbers, where = [], []
-    for k, body in enumerate(bodies):
-        data = np.frombuffer(body, np.uint8)
-        sums, down = rolling(data), powers(len(data) + 1)[1]
-        with np.errstate(over="ignore"):
-            numbers.append(((sums[length:] - sums[:-length]) * down[: len(data) - length + 1])[: starts[k]])
-        where.append(np.stack([np.full(starts[k], k), np.arange(starts[k])], axis=1))
-    number, place = np.concatenate(numbers), np.concatenate(where)
-    _, back, count = np.unique(number, return_inverse=True, return_counts=True)
-    live = place[count[back] > 1].tolist()
-    repeated: list[set[int]] = [set() for _ in bodies]
-    array = sorted(((bodies[k][s:], k, s) for k, s in live), key=lambda e: e[0])  # the suffix array
-    heights = [common_prefix(a[0], b[0]) for a, b in zip(array, array[1:], strict=False)]
-    groups: list[tuple[int, list[tuple[int, int]]]] = []
-    stack: list[tuple[int, int]] = []  # open intervals: common length, left end
-    for i, h in enumerate([*heights, 0]):
-        left = i
-        if h < length:
-            h = 0
-        while stack and stack[-1][0] > h:
-            height, left = stack.pop()
-            members = [(k, s) for _, k, s in array[left : i + 1]]
-            leads = {bodies[k][s - 1] if s else -1 - m for m, (k, s) in enumerate(members)}
-            if len(leads) > 1:
-                groups.append((height, members))
-            for k, s in members:
-                repeated[k].add(s)
-        if h and (not stack or stack[-1][0] < h):
-            stack.append((h, left))
-    return groups, repeated
-
-
-def as_runs(starts: set[int]) -> list[int]:
-    """first, count, first, count, ... of the runs of consecutive numbers."""
-    out: list[int] = []
-    for s in sorted(starts):
-        if out and out[-2] + out[-1] == s:
-            out[-1] += 1
-        else:
-            out += [s, 1]
-    return out
 
+STRINGS = "anchor long, digest binary, s long, h1 long, h2 long, n long, lo long, hi long"
 
-def solve(length: int):
-    """Kernel over rows sorted by anchor: buckets to the repeating runs of their segments."""
 
-    def flush(bucket: list[tuple]) -> pa.RecordBatch:
-        _, repeated = repeat_groups([r[2] for r in bucket], [r[3] for r in bucket], length)
-        runs = [as_runs(s) for s in repeated]
-        return pa.RecordBatch.from_arrays([pa.array([r[0] for r in bucket], pa.int64()), pa.array([r[1] for r in bucket], pa.binary()), pa.array(runs, pa.list_(pa.int64()))], names=["anchor", "digest", "runs"])
+def strings(sizes: tuple[tuple[int, int], ...]):
+    """Kernel: segments of anchors that no task should hold, to one row per start with the two numbers of its string."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bucket: list[tuple] = []
         for b in batches:
-            for r in zip(*(b[c].to_pylist() for c in ("anchor", "digest", "body", "starts")), strict=True):
-                if bucket and bucket[0][0] != r[0]:
-                    yield flush(bucket)
-                    bucket = []
-                bucket.append(r)
-        if bucket:
-            yield flush(bucket)
+            for r in b.to_pylist():
+                body, length, n = as_symbols(r["body"], r["anchor"]), sizes[r["anchor"] & 1][0], r["starts"]
+                pair = []
+                for numbers in (body, mix64(body.astype(np.uint64) + np.uint64(0x51ED270B))):
+                    sums, down = rolling(numbers), powers(len(body) + 1)[1]
+                    with np.errstate(over="ignore"):
+                        pair.append(((sums[length:] - sums[:-length]) * down[: len(body) - length + 1])[:n].view(np.int64))
+                before = leads(body[: n - 1])
+                cols = [np.full(n, r["anchor"]), pa.array([r["digest"]] * n, pa.binary()), np.arange(n), *pair, np.full(n, r["n"]), np.concatenate([[r["lo"]], before]), np.concatenate([[r["hi"]], before])]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=[c.strip().split(" ")[0] for c in STRINGS.split(",")])
 
     return run
 
 
-def fetch(length: int):
-    """Kernel: texts with the segments wanted of them to the segments' bytes."""
+def fetch(sizes: tuple[tuple[int, int], ...]):
+    """Kernel: texts with the segments wanted of them to the segments' contents."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for lo in range(0, len(b), 64):
-                part = b.slice(lo, 64)
-                cols: tuple[list, ...] = ([], [], [], [])
-                for text, wanted in zip(part["text"].to_pylist(), part["wanted"].to_pylist(), strict=True):
-                    raw = (text or "").encode()
+            for lo, hi, data, offsets in text_slices(b["text"], 1 << 20):
+                starts_of, ends = word_bounds(data, offsets)
+                numbers, at = word_numbers(data, starts_of, ends), np.searchsorted(starts_of, offsets)
+                cols: tuple[list, ...] = tuple([] for _ in range(8))
+                for k, wanted in enumerate(b["wanted"].slice(lo, hi - lo).to_pylist()):
                     for w in wanted:
-                        for col, v in zip(cols, (w["anchor"], w["digest"], raw[w["start"] : w["start"] + w["starts"] + length - 1], w["starts"]), strict=True):
+                        unit = w["anchor"] & 1
+                        body = symbols(data, offsets, k, starts_of, numbers, at, unit)[w["start"] : w["start"] + w["starts"] + sizes[unit][0] - 1]
+                        for col, v in zip(cols, (w["anchor"], w["digest"], body.tobytes(), w["starts"], w["n"], w["lo"], w["hi"], w["hot"]), strict=True):
                             col.append(v)
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.binary(), pa.binary(), pa.int64()), strict=True)], names=["anchor", "digest", "body", "starts"])
+                kinds = (pa.int64(), pa.binary(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.bool_())
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=[c.strip().split(" ")[0] for c in BODIES.split(",")])
 
     return run
 
@@ -209,7 +284,7 @@ def united(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out
 
 
-def cut_out(length: int):
+def cut_out(sizes: tuple[tuple[int, int], ...]):
     """Kernel: texts with their repeating starts to what is kept of them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -219,44 +294,89 @@ def cut_out(length: int):
                 rows = []
                 for doc, text, runs in zip(part["doc_id"].to_pylist(), part["text"].to_pylist(), part["runs"].to_pylist(), strict=True):
                     raw = (text or "").encode()
-                    spans = united([(r["first"], r["first"] + r["count"] + length - 1) for r in runs or ()])
+                    spans, passages = (united([(r["first"], r["first"] + r["count"] + sizes[unit][0] - 1) for r in runs or () if r["unit"] == unit]) for unit in (BYTE_UNIT, WORD_UNIT))
                     edges = [0, *[x for s in spans for x in s], len(raw)]
                     kept = b"".join(raw[a:z] for a, z in zip(edges[::2], edges[1::2], strict=True))
-                    rows.append((doc, len(raw), len(raw) - len(kept), [{"start": a, "end": z} for a, z in spans], kept))
-                cols = list(zip(*rows, strict=True)) if rows else [[]] * 5
+                    rows.append((doc, len(raw), len(raw) - len(kept), *([{"start": a, "end": z} for a, z in s] for s in (spans, passages)), kept))
+                cols = list(zip(*rows, strict=True)) if rows else [[]] * 6
                 span = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int64(), span, pa.binary()), strict=True)], names=["doc_id", "n_bytes", "n_removed", "spans", "kept"])
+                kinds = (pa.int64(), pa.int64(), pa.int64(), span, span, pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["doc_id", "n_bytes", "n_removed", "spans", "passages", "kept"])
 
     return run
 
 
-CUT = "doc_id long, n_bytes long, n_removed long, spans array<struct<start:bigint,end:bigint>>, kept binary"
+CUT = "doc_id long, n_bytes long, n_removed long, spans array<struct<start:bigint,end:bigint>>, passages array<struct<start:bigint,end:bigint>>, kept binary"
+
 
+def hot_runs(bodies: DataFrame, sizes: tuple[tuple[int, int], ...]) -> DataFrame:
+    """The rows of ``solve`` for anchors of any size: equal strings are counted by an aggregate, each string a group."""
+    each = materialize(bodies.mapInArrow(trimmed(strings(sizes)), STRINGS), "repeat-strings")
+    key = ["anchor", "h1", "h2"]
+    many = each.groupBy(*key).agg(F.sum("n").alias("n"), F.min("lo").alias("lo"), F.max("hi").alias("hi")).where("n > 1")
+    met = each.select("anchor", "digest", "s", "h1", "h2").join(many, key)
+    nothing = [F.lit(None).cast(t).alias(c) for c, t in (("grp", "long"), ("height", "long"), ("offset", "long"), ("open", "boolean"))]
+    runs = met.groupBy("anchor", "digest").agg(F.flatten(F.collect_list(F.array("s", F.lit(1).cast("long")))).alias("runs")).select("*", *nothing)  # at most the starts of one segment
+    length = F.when(F.col("anchor") % 2 == 0, sizes[0][0]).otherwise(sizes[1][0]).cast("long")
+    members = met.where("lo < hi OR lo = -1").select("anchor", "digest", F.lit(None).cast("array<bigint>").alias("runs"), F.xxhash64("h1", "h2").alias("grp"), length.alias("height"), F.col("s").alias("offset"), F.lit(True).alias("open"))
+    return runs.unionByName(members)
 
-def repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> tuple[DataFrame, DataFrame]:
-    """(segments: all places, repeating runs: anchor, digest -> runs of starts within the segment)."""
+
+def repeats(docs: DataFrame, sizes: tuple[tuple[int, int], ...]) -> tuple[DataFrame, DataFrame]:
+    """(segments: all places; found: runs of starts and group members of the distinct segments)."""
+    spark = docs.sparkSession
+    small_batches(spark)
     texts = with_row_id(docs.select("doc_id", F.col("text").alias("text")))
-    segments = materialize(texts.select("_row", "text").mapInArrow(split(length, gram), SEGMENTS), "repeat-segments")
-    kinds = segments.groupBy("anchor", "digest").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("row", "start", "starts")).alias("one"))
+    segments = materialize(texts.select("_row", "text").mapInArrow(trimmed(split(sizes)), SEGMENTS), "repeat-segments")
+    kinds = segments.groupBy("anchor", "digest").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("row", "start", "starts")).alias("one"), F.min("lead").alias("lo"), F.max("lead").alias("hi"))
     kinds = materialize(kinds, "repeat-kinds")
-    mixed = kinds.groupBy("anchor").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("anchor")
-    wanted = kinds.join(mixed, "anchor").select("one.row", F.struct("anchor", "digest", "one.start", "one.starts").alias("w")).groupBy("row").agg(F.collect_list("w").alias("wanted"))
-    bodies = texts.join(wanted.withColumnRenamed("row", "_row"), "_row").select("text", "wanted").mapInArrow(fetch(length), BODIES)
-    partial = bodies.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(solve(length), RUNS)
-    whole = kinds.where("n > 1").select("anchor", "digest", F.array(F.lit(0).cast("long"), F.col("one.starts")).alias("runs"))
-    # a segment that is met more than once repeats as a whole, whatever its bucket says
-    runs = partial.where(F.size("runs") > 0).unionByName(whole).groupBy("anchor", "digest").agg(F.max_by("runs", F.element_at("runs", 2) * F.when(F.size("runs") == 2, 1).otherwise(0)).alias("runs"))
-    return segments, materialize(runs, "repeat-runs")
-
-
-def removed(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
-    """One row per document: doc_id, n_bytes, n_removed, spans, kept (bytes)."""
+    mixed = materialize(kinds.groupBy("anchor").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("anchor", (F.col("k") > HOT).alias("hot")), "repeat-mixed")
+    wanted = kinds.join(mixed, "anchor").select("one.row", F.struct("anchor", "digest", "one.start", "one.starts", "n", "lo", "hi", "hot").alias("w")).groupBy("row").agg(F.collect_list("w").alias("wanted"))
+    bodies = texts.join(wanted.withColumnRenamed("row", "_row"), "_row").select("text", "wanted").mapInArrow(trimmed(fetch(sizes)), BODIES)
+    hot = not mixed.where("hot").isEmpty()
+    if hot:  # read twice
+        bodies = materialize(bodies, "repeat-bodies")
+    found = bodies.where("not hot").drop("hot").repartition("anchor").sortWithinPartitions("anchor").mapInArrow(trimmed(solve(sizes)), FOUND)
+    if hot:
+        found = found.unionByName(hot_runs(bodies.where("hot").drop("hot"), sizes))
+    # alone under its anchor, a segment that is met more than once repeats as a whole
+    alone = kinds.where("n > 1").join(mixed, "anchor", "left_anti")
+    length = F.when(F.col("anchor") % 2 == 0, sizes[0][0]).otherwise(sizes[1][0])
+    nothing = [F.lit(None).cast(t).alias(c) for c, t in (("grp", "long"), ("height", "long"), ("offset", "long"), ("open", "boolean"))]
+    whole = alone.select("anchor", "digest", F.array(F.lit(0).cast("long"), F.col("one.starts")).alias("runs"), *nothing)
+    own = alone.where("lo < hi OR lo = -1").select("anchor", "digest", F.lit(None).cast("array<bigint>").alias("runs"), F.lit(0).cast("long").alias("grp"), (F.col("one.starts") + length - 1).cast("long").alias("height"), F.lit(0).cast("long").alias("offset"), F.lit(True).alias("open"))
+    found = materialize(found.unionByName(whole).unionByName(own), "repeat-found")
+    finished(spark, kinds, mixed, *([bodies] if hot else []))
+    return segments, found
+
+
+def repeat_groups(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
+    """The maximal repeat groups with all occurrences: anchor, grp (together a group), length, open, doc_id, row, start.
+
+    All occurrences of a group share ``length`` bytes and are not all preceded by the same byte. A
+    repeat is followed to the end of its anchor's segment; where ``open`` holds it may go on there,
+    as members of the next anchor's interval.
+    """
+    docs = stored(docs)
+    segments, found = repeats(docs, ((length, gram), (0, 0)))
+    members = found.where("grp IS NOT NULL").select("anchor", "digest", "grp", "height", "offset", "open")
+    placed = members.join(segments.select("anchor", "digest", "row", "start"), ["anchor", "digest"])
+    names = with_row_id(docs.select("doc_id")).select("doc_id", F.col("_row").alias("row"))
+    return placed.join(names, "row").select("anchor", "grp", F.col("height").alias("length"), "open", "doc_id", "row", (F.col("start") + F.col("offset")).alias("start"))
+
+
+def removed(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, words: int = WORDS, word_gram: int = WORD_GRAM) -> DataFrame:
+    """One row per document: doc_id, n_bytes, n_removed, spans (bytes), passages (repeated words, not removed), kept (bytes)."""
     docs = stored(docs)
-    segments, runs = repeats(docs, length, gram)
-    pairs = F.transform(F.sequence(F.lit(0), F.size("runs") - 2, F.lit(2)), lambda i: F.struct((F.col("start") + F.get("runs", i)).alias("first"), F.get("runs", i + 1).alias("count")))
+    sizes = ((length, gram), (words, word_gram))
+    segments, found = repeats(docs, sizes)
+    runs = found.where("grp IS NULL").select("anchor", "digest", "runs")
+    pairs = F.transform(F.sequence(F.lit(0), F.size("runs") - 2, F.lit(2)), lambda i: F.struct(F.pmod("anchor", F.lit(2)).cast("int").alias("unit"), (F.col("start") + F.get("runs", i)).alias("first"), F.get("runs", i + 1).alias("count")))
     per_row = segments.join(runs, ["anchor", "digest"]).select("row", F.explode(pairs).alias("r")).groupBy("row").agg(F.collect_list("r").alias("runs"))
+    per_row = materialize(per_row, "repeat-rows")
+    finished(docs.sparkSession, segments, found)
     texts = with_row_id(docs.select("doc_id", "text"))
-    return texts.join(per_row.withColumnRenamed("row", "_row"), "_row", "left").select("doc_id", "text", "runs").mapInArrow(cut_out(length), CUT)
+    return texts.join(per_row.withColumnRenamed("row", "_row"), "_row", "left").select("doc_id", "text", "runs").mapInArrow(trimmed(cut_out(sizes)), CUT)
 
 
 def maximal_groups(bodies: dict[int, bytes], length: int = LENGTH) -> list[tuple[int, list[tuple[int, int]]]]:
@@ -264,5 +384,5 @@ def maximal_groups(bodies: dict[int, bytes], length: int = LENGTH) -> list[tuple
     keys = [k for k, b in bodies.items() if len(b) >= length]
     if not keys:
         return []
-    groups, _ = repeat_groups([bodies[k] for k in keys], [len(bodies[k]) - length + 1 for k in keys], length)
-    return [(h, sorted((keys[k], s) for k, s in m)) for h, m in groups]
+    bucket = Bucket([np.frombuffer(bodies[k], np.uint8) for k in keys], [len(bodies[k]) - length + 1 for k in keys], [1] * len(keys), [-1] * len(keys), [-1] * len(keys), length)
+    return [(h, sorted((keys[bucket.segment[m]], int(bucket.start[m])) for m in members)) for h, members, diverse, _ in bucket.intervals() if diverse]

@@ -1,15 +1,18 @@
 """Nearest neighbours by a block matrix join over int8 tiles.
 
-Vectors are packed in blocks. Each block of queries meets each group of candidate blocks in one
-task, which multiplies int8 codes tile by tile. With the residual norms of the quantisation, a
-tile bounds every inner product from both sides; only pairs whose upper bound reaches the query's
-current k-th lower bound are computed again from the original numbers, in double precision, and
-go to a bounded heap per query. The heaps of the groups are then merged. The result is exact.
+Vectors are packed in blocks of int8 codes with their scales, residual norms and norms; the
+originals stay where they are. Each block of queries meets each group of candidate tiles in one
+task, which multiplies codes tile by tile. With the residual norms, a tile bounds every inner
+product from both sides; pairs whose upper bound reaches the query's k-th best lower bound
+survive. Only these fetch their original vectors, are computed again in double precision, and go
+to a bounded heap per query. The result is exact.
 
 Defined cases: vectors that are null, empty, zero or hold null or non-finite components take no
 part; vectors of other lengths than the query's are no candidates of it; null ids take no part;
-ties go to the smaller id, also among repeated rows; fewer candidates than k are all returned; an
-empty table gives an empty result.
+rows that repeat a query's id are one query, of the smallest vector, and none of them is its
+candidate; rows that repeat another id are candidates each; ties go to the smaller id; fewer
+candidates than k are all returned; further columns are ignored; an empty table gives an empty
+result.
 """
 
 from __future__ import annotations
@@ -22,9 +25,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: Rows of a query block and of a candidate tile; candidate groups per query block.
-QUERY_ROWS, TILE_ROWS, GROUPS = 1024, 4096, 8
-FOUND = "query_id long, vec_id long, score double"
+from .common import finished, materialize, trimmed
+
+#: Expected rows of a query block, rows of a candidate tile, and candidates of a group that one task meets.
+QUERY_ROWS, TILE_ROWS, GROUP_ROWS = 1024, 4096, 1 << 16
+SURVIVORS = "query_id long, id long"
+FOUND = "query_id long, rank int, vec_id long, score double"
 
 
 def usable(vectors: DataFrame, vec_col: str = "embedding", id_col: str = "vec_id") -> DataFrame:
@@ -55,114 +61,152 @@ def inner(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return out
 
 
-def search_tile(ids: np.ndarray, q: np.ndarray, qz: tuple, heaps: list[list], floor: np.ndarray, cids: np.ndarray, c: np.ndarray, k: int) -> None:
-    """Offer one tile of candidates to the heaps of one block of queries."""
-    qc, qs, qe, qn = qz
-    cc, cs, ce, cn = quantize(c)
-    # products of codes are whole numbers below 2**24 for up to 1,000 dimensions, so float32 holds them exactly
-    kind = np.float32 if c.shape[1] * 127 * 127 < 2**24 else np.float64
-    near = (qc.astype(kind) @ cc.T.astype(kind)).astype(float) * qs[:, None] * cs[None, :]
-    slack = qn[:, None] * ce[None, :] + qe[:, None] * (cn + ce)[None, :] + 1e-9 * qn[:, None] * cn[None, :]
-    own = ids[:, None] == cids[None, :]
-    low = np.where(own, -np.inf, near - slack)
-    if c.shape[0] > k:
-        floor = np.maximum(floor, np.partition(low, -k, axis=1)[:, -k])
-    rows, cols = np.nonzero((near + slack >= floor[:, None]) & ~own)
-    for a in range(0, len(rows), 1 << 16):
-        r, s = rows[a : a + (1 << 16)], cols[a : a + (1 << 16)]
-        exact = inner(q[r], c[s])
-        for i, j, v in zip(r.tolist(), cids[s].tolist(), exact.tolist(), strict=True):
-            item = (v, -j)
-            if len(heaps[i]) < k:
-                heapq.heappush(heaps[i], item)
-            elif item > heaps[i][0]:
-                heapq.heapreplace(heaps[i], item)
-
-
-def search_group(k: int):
-    """Kernel for the packed rows of one task: each (query block, group) in turn, its query block first."""
+PACKED = "dims int, block long, ids binary, codes binary, extra binary"
+
+
+def pack(rows: int):
+    """Kernel over rows (dims, block, id, vec) sorted by dims and block: tiles of at most ``rows`` vectors, as int8 codes.
+
+    ``extra`` holds scales, residual norms and norms end to end.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            dims, block, ids = (b[c].to_numpy(zero_copy_only=False) for c in ("dims", "block", "id"))
+            starts = np.frombuffer(b["vec"].buffers()[1], np.int32)[b["vec"].offset : b["vec"].offset + len(ids) + 1]
+            flat = b["vec"].values.to_numpy(zero_copy_only=False)
+            cuts = np.flatnonzero(np.concatenate([[True], (dims[1:] != dims[:-1]) | (block[1:] != block[:-1])])).tolist() if len(ids) else []
+            out: list[tuple] = []
+            for a, z in zip(cuts, [*cuts[1:], len(ids)], strict=True):
+                for lo in range(a, z, rows):
+                    some = np.arange(lo, min(lo + rows, z))
+                    codes, *extra = quantize(flat[starts[some][:, None] + np.arange(dims[a])[None, :]])
+                    out.append((int(dims[a]), int(block[a]), ids[some].astype(np.int64).tobytes(), codes.tobytes(), np.concatenate(extra).tobytes()))
+            cols = list(zip(*out, strict=True)) if out else [[]] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.binary()), strict=True)], names=["dims", "block", "ids", "codes", "extra"])
+
+    return run
+
+
+class Tile:
+    """ids, codes, scales, residual norms and norms of packed vectors."""
+
+    def __init__(self, rows: list[dict]):
+        self.ids = np.concatenate([np.frombuffer(r["ids"], np.int64) for r in rows])
+        self.codes = np.concatenate([np.frombuffer(r["codes"], np.int8).reshape(-1, r["dims"]) for r in rows])
+        self.scale, self.rest, self.norm = np.concatenate([np.frombuffer(r["extra"], float).reshape(3, -1) for r in rows], axis=1)
+
+
+class Search:
+    """One block of queries against tiles: bounds by int8 products, and the pairs that survive so far."""
+
+    def __init__(self, queries: Tile, k: int):
+        self.q, self.k = queries, k
+        self.best = np.full((len(queries.ids), k), -np.inf)  # the k best lower bounds of each query
+        self.pairs: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []  # (query, candidate's id, upper bound)
+
+    def meet(self, c: Tile) -> None:
+        q = self.q
+        # products of codes are whole numbers below 2**24 for up to 1,000 dimensions, so float32 holds them exactly
+        kind = np.float32 if q.codes.shape[1] * 127 * 127 < 2**24 else np.float64
+        near = (q.codes.astype(kind) @ c.codes.T.astype(kind)).astype(float) * q.scale[:, None] * c.scale[None, :]
+        slack = q.norm[:, None] * c.rest[None, :] + q.rest[:, None] * (c.norm + c.rest)[None, :] + 1e-9 * q.norm[:, None] * c.norm[None, :]
+        own = q.ids[:, None] == c.ids[None, :]
+        low = np.where(own, -np.inf, near - slack)
+        if low.shape[1] > self.k:
+            low = np.partition(low, -self.k, axis=1)[:, -self.k :]
+        both = np.concatenate([self.best, low], axis=1)
+        self.best = np.partition(both, -self.k, axis=1)[:, -self.k :]
+        rows, cols = np.nonzero((near + slack >= self.best[:, :1]) & ~own)
+        self.pairs.append((rows, c.ids[cols], (near + slack)[rows, cols]))
+        if sum(len(p[0]) for p in self.pairs) > 8 * self.k * len(q.ids):
+            self.pairs = [self.survivors()]
+
+    def survivors(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        rows, ids, high = (np.concatenate(x) for x in zip(*self.pairs, strict=True))
+        keep = high >= self.best[rows, 0]
+        return rows[keep], ids[keep], high[keep]
+
+
+def search(k: int):
+    """Kernel for packed rows sorted by (dims, query block, part), queries first: the pairs that survive."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict = {}
+        key, waiting, held = None, [], None
 
         def give() -> Iterator[pa.RecordBatch]:
-            if held:
-                rows = [(i, -j, v) for i, heap in zip(held["ids"].tolist(), held["heaps"], strict=True) for v, j in heap]
-                cols = list(zip(*rows, strict=True)) if rows else [[], [], []]
-                yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.float64())], names=["query_id", "vec_id", "score"])
-                held.clear()
+            if held is not None and held.pairs:
+                rows, ids, _ = held.survivors()
+                yield pa.RecordBatch.from_arrays([pa.array(held.q.ids[rows]), pa.array(ids)], names=["query_id", "id"])
 
         for b in batches:
             for r in b.to_pylist():
-                ids = np.frombuffer(r["ids"], np.int64)
-                x = np.frombuffer(r["body"], np.float64).reshape(len(ids), r["dims"])
-                key = (r["dims"], r["query_block"], r["part"])
-                if held.get("key") != key:
+                if (r["dims"], r["query_block"], r["part"]) != key:
                     yield from give()
-                    if r["is_query"]:
-                        held.update(key=key, ids=ids, q=x, qz=quantize(x), heaps=[[] for _ in ids])
+                    key, waiting, held = (r["dims"], r["query_block"], r["part"]), [], None
+                if r["is_query"]:
+                    waiting.append(r)
                     continue
-                if not r["is_query"]:
-                    floor = np.array([h[0][0] if len(h) == k else -np.inf for h in held["heaps"]])
-                    search_tile(held["ids"], held["q"], held["qz"], held["heaps"], floor, ids, x, k)
+                if waiting and held is None:
+                    held = Search(Tile(waiting), k)
+                if held is not None:
+                    held.meet(Tile([r]))
         yield from give()
 
     return run
 
 
-def pack(rows: int):
-    """Kernel: rows of (dims, id, vec) of a task to packed blocks of at most ``rows`` vectors of one length."""
+def rescore(k: int):
+    """Kernel over surviving pairs with their original vectors, sorted by query: exact products, a heap of k for each query."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        query, heap = None, []
+
+        def give() -> pa.RecordBatch:
+            best = sorted(heap, reverse=True)
+            n = len(best)
+            return pa.RecordBatch.from_arrays([pa.array([query] * n, pa.int64()), pa.array(range(1, n + 1), pa.int32()), pa.array([-j for _, j in best], pa.int64()), pa.array([v for v, _ in best], pa.float64())], names=["query_id", "rank", "vec_id", "score"])
+
         for b in batches:
             dims = b["dims"].to_numpy(zero_copy_only=False)
-            ids = b["id"].to_numpy(zero_copy_only=False)
-            starts = np.frombuffer(b["vec"].buffers()[1], np.int32)[b["vec"].offset : b["vec"].offset + len(ids) + 1]
-            flat = b["vec"].values.to_numpy(zero_copy_only=False)
-            out: list[tuple] = []
+            score = np.zeros(len(b))
+            flat = {c: (b[c].values.to_numpy(zero_copy_only=False), np.frombuffer(b[c].buffers()[1], np.int32)[b[c].offset : b[c].offset + len(b)]) for c in ("q", "c")}
             for d in np.unique(dims):
                 at = np.flatnonzero(dims == d)
-                for lo in range(0, len(at), rows):
-                    some = at[lo : lo + rows]
-                    body = flat[starts[some][:, None] + np.arange(d)[None, :]]
-                    out.append((int(d), int(ids[some].min()), ids[some].astype(np.int64).tobytes(), np.ascontiguousarray(body, np.float64).tobytes()))
-            cols = list(zip(*out, strict=True)) if out else [[], [], [], []]
-            yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int32()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.binary()), pa.array(cols[3], pa.binary())], names=["dims", "first", "ids", "body"])
+                score[at] = inner(*(values[starts[at][:, None] + np.arange(d)[None, :]] for values, starts in flat.values()))
+            for i, j, v in zip(b["query_id"].to_pylist(), b["id"].to_pylist(), score.tolist(), strict=True):
+                if i != query:
+                    if heap:
+                        yield give()
+                    query, heap = i, []
+                if len(heap) < k:
+                    heapq.heappush(heap, (v, -j))
+                elif (v, -j) > heap[0]:
+                    heapq.heapreplace(heap, (v, -j))
+        if heap:
+            yield give()
 
     return run
 
 
-PACKED = "dims int, first long, ids binary, body binary"
-
-
-def nearest(vectors: DataFrame, is_query: Column, k: int = 20, vec_col: str = "embedding", id_col: str = "vec_id", groups: int = GROUPS) -> DataFrame:
-    """query_id, rank, vec_id, score: the k nearest of each row for which is_query (over id) holds."""
-    from .common import materialize
-
+def nearest(vectors: DataFrame, is_query: Column, k: int = 20, vec_col: str = "embedding", id_col: str = "vec_id", group_rows: int = GROUP_ROWS) -> DataFrame:
+    """query_id, rank, vec_id, score: the k nearest of each id for which is_query (over id) holds."""
+    spark = vectors.sparkSession
     base = usable(vectors, vec_col, id_col)
-    n_query_blocks = materialize(base.where(is_query), "ann-queries")
-    blocks = -(-n_query_blocks.count() // QUERY_ROWS) or 1
-    queries = n_query_blocks.repartition(blocks, F.xxhash64("id")).sortWithinPartitions("id").mapInArrow(pack(QUERY_ROWS), PACKED)
-    queries = materialize(queries.withColumn("query_block", F.row_number().over(_by_first()) - 1), "ann-query-blocks")
-    numbers = queries.select("dims", "query_block").distinct()
-    tiles = base.mapInArrow(pack(TILE_ROWS), PACKED).withColumn("part", F.pmod(F.xxhash64("first"), F.lit(groups)).cast("int"))
-    # each tile goes to each block of queries of its length: the stated query set against all rows, in blocks
-    left = queries.select("*", F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("part"), F.lit(True).alias("is_query"))
-    right = tiles.join(numbers, "dims").select("*", F.lit(False).alias("is_query"))
-    met = left.select(*_packed()).unionByName(right.select(*_packed()))
-    met = met.repartition("dims", "query_block", "part").sortWithinPartitions("dims", "query_block", "part", F.col("is_query").desc())
-    found = met.mapInArrow(search_group(k), FOUND)
-    from pyspark.sql import Window
-
-    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
-
-
-def _packed() -> list[str]:
-    return ["dims", "query_block", "part", "is_query", "ids", "body"]
-
-
-def _by_first():
-    from pyspark.sql import Window
-
-    return Window.partitionBy("dims").orderBy("first")
+    queries = materialize(base.where(is_query).groupBy("id").agg(F.min("vec").alias("vec")).select("id", F.size("vec").alias("dims"), "vec"), "ann-queries")
+    blocks, parts = (-(-n // size) or 1 for n, size in ((queries.count(), QUERY_ROWS), (base.count(), group_rows)))
+    # blocks are numbered by a hash: no order over all queries is needed
+    left = queries.select("dims", F.pmod(F.xxhash64("id"), F.lit(blocks)).alias("block"), "id", "vec").repartition("dims", "block").sortWithinPartitions("dims", "block", "id")
+    left = materialize(left.mapInArrow(trimmed(pack(QUERY_ROWS)), PACKED).withColumnRenamed("block", "query_block"), "ann-query-blocks")
+    numbers = left.select("dims", "query_block").distinct()
+    some = base.select("dims", F.lit(0).cast("long").alias("block"), "id", "vec")
+    tiles = some.mapInArrow(trimmed(pack(TILE_ROWS)), PACKED).withColumn("part", F.pmod(F.xxhash64("ids"), F.lit(parts))).drop("block")
+    # each tile of codes goes to each block of queries of its length: the stated query set against all rows, in blocks
+    right = tiles.join(numbers, "dims").withColumn("is_query", F.lit(False))
+    left = left.withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(parts - 1).cast("long")))).withColumn("is_query", F.lit(True))
+    met = left.unionByName(right).repartition("dims", "query_block", "part").sortWithinPartitions("dims", "query_block", "part", F.col("is_query").desc())
+    pairs = materialize(met.mapInArrow(trimmed(search(k)), SURVIVORS).distinct(), "ann-survivors")
+    finished(spark)
+    originals = base.select("id", F.col("vec").alias("c"), "dims")
+    full = pairs.join(originals, "id").join(queries.select(F.col("id").alias("query_id"), "dims", F.col("vec").alias("q")), ["query_id", "dims"])
+    return full.select("query_id", "id", "dims", "q", "c").repartition("query_id").sortWithinPartitions("query_id").mapInArrow(trimmed(rescore(k)), FOUND)

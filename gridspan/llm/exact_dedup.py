@@ -18,7 +18,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, scratch, stored, with_row_id
+from .common import materialize, remove, scratch, stored, with_row_id
 
 ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 STREAM_CONF = {
@@ -88,9 +88,12 @@ def differing(docs: DataFrame, state: DataFrame, digest: Callable[[Column], Colu
     """Digests under which full texts differ from the text at the keeper's locator."""
     repeated = state.where("group_size > 1").select("digest", F.col("keeper.locator").alias("kept_at"))
     texts = with_row_id(docs.select("text")).select(normalized(F.col("text")).alias("body"), F.col("_row").alias("locator")).withColumn("digest", digest(F.col("body")))
+    # both joins stand alone in their stages, so that a digest with many rows can be split at run time
     hits = materialize(texts.join(repeated.hint("shuffle_hash"), "digest"), "dedup-hits")
     kept = hits.where("locator = kept_at").select("digest", F.col("body").alias("kept_body"))
-    return hits.join(kept, "digest").where(F.col("body") != F.col("kept_body")).select("digest").distinct()
+    unequal = materialize(hits.join(kept, "digest").where(F.col("body") != F.col("kept_body")).select("digest"), "dedup-unequal")
+    remove(docs.sparkSession, hits)
+    return unequal.distinct()
 
 
 def exact_groups(docs: DataFrame, digest: Callable[[Column], Column] = sha256, files_per_batch: int | None = None) -> DataFrame:
@@ -99,7 +102,7 @@ def exact_groups(docs: DataFrame, digest: Callable[[Column], Column] = sha256, f
     rows = materialize(content_rows(docs, digest), "dedup-rows")
     if not rows.inputFiles() or rows.isEmpty():
         return rows.select("doc_id", "locator", "digest", F.col("doc_id").alias("keep_id"), F.col("locator").alias("keep_at"), F.lit(1).cast("long").alias("group_size"), F.lit(True).alias("kept"))
-    state = digest_state(rows, files_per_batch)
+    state = materialize(digest_state(rows, files_per_batch), "dedup-found")
     clashing = materialize(differing(docs, state, digest), "dedup-clash")
     found = rows.join(state, "digest")
     if not clashing.isEmpty():  # two texts under one digest: these digests are grouped by their full texts

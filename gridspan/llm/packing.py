@@ -7,8 +7,10 @@ spread merge, the fullest windows of one onto the emptiest of the other, until o
 windows are nearly equal. m starts at the least possible count and rises whenever a window exceeds
 the capacity.
 
-Defined cases: null and empty texts have the end token only; repeated rows are packed one by one;
-texts of any length are tokenised whole; an empty table gives an empty result.
+Defined cases: null and empty texts have the end token only; rows without doc_id are packed like
+others and keep null; repeated rows are packed one by one; pieces of equal length are taken in the
+order of doc_id (null last) and start; texts of any length are tokenised whole; further columns are
+ignored, whatever their names; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -57,9 +59,19 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.by_words = self._splits_words()
         self.numbers: dict[str, int] = {}
         self.flat, self.starts = np.zeros(0, np.uint32), np.zeros(1, np.int64)
 
+    def _splits_words(self) -> bool:
+        """Whether the vocabulary lower-cases, splits at white space and stands for bytes as this encoder takes it."""
+        probes = ["Ab", "zebra", "É", "ß", "q.", "12", "x,y", "a"]
+        whole = self.tokenizer.encode(" \n".join(probes), add_special_tokens=False).ids
+        try:
+            return whole == list(itertools.chain.from_iterable(self._ids(probes))) and whole == self.tokenizer.encode(" ".join(probes).lower(), add_special_tokens=False).ids
+        except Exception:  # a model without merges of its own
+            return False
+
     def _ids(self, words: list[str]) -> list[list[int]]:
         """Letters of the Latin alphabets go straight to the vocabulary's merges; others by the whole tokenizer."""
         merges, out, others = self.tokenizer.model.tokenize, [], []
@@ -80,6 +92,10 @@ class WordEncoder:
         if texts.offset:  # Arrow's ascii_lower misreads some slices
             texts = texts.take(pa.array(np.arange(len(texts))))
         texts = texts.cast(pa.large_string()).fill_null("")
+        if not self.by_words:  # another kind of vocabulary: whole texts
+            lists = [e.ids for e in self.tokenizer.encode_batch_fast(texts.to_pylist(), add_special_tokens=False)]
+            sizes = np.fromiter(map(len, lists), np.int64, len(lists))
+            return np.fromiter(itertools.chain.from_iterable(lists), np.uint32, int(sizes.sum())), sizes
         # without apostrophes and special tokens, case and signs at a word's end don't change how its letters split
         simple = pc.invert(pc.match_substring_regex(texts, "['<]"))
         spread = pc.replace_substring_regex(pc.ascii_lower(texts), r"([a-z])([.,])(\s|$)", r"\1 \2\3")
@@ -174,31 +190,30 @@ def place(window: int):
     """Kernel for one group of pieces."""
 
     def run(key: tuple, table: pa.Table) -> pa.Table:
-        rows = table.to_pandas().sort_values(["length", "doc_id", "start", "ids_crc32"], ascending=[False, True, True, True], kind="stable", ignore_index=True)
+        rows = table.sort_by([("length", "descending"), ("doc_id", "ascending"), ("start", "ascending"), ("ids_crc32", "ascending")]).drop_columns("part")
         number, offset = np.zeros(len(rows), np.int64), np.zeros(len(rows), np.int64)
-        lengths = rows["length"].tolist()
+        lengths = rows["length"].to_pylist()
         for w, members in enumerate(fill(lengths, window)):
             at = 0
             for k in members:
                 number[k], offset[k] = w, at
                 at += lengths[k]
-        rows["sequence_id"] = (int(key[0].as_py()) << 32) + number
-        rows["offset"] = offset
-        return pa.Table.from_pandas(rows.drop(columns="part"), preserve_index=False)
+        rows = rows.append_column("sequence_id", pa.array((int(key[0].as_py()) << 32) + number))
+        return rows.append_column("offset", pa.array(offset))
 
     return run
 
 
 def packed(docs: DataFrame, tokenizer_path: str | None = None, window: int = WINDOW, end_id: int = END_ID, group: int = GROUP) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
-    from .common import materialize, small_batches
+    from .common import materialize, small_batches, trimmed
 
     small_batches(docs.sparkSession)
     if tokenizer_path is None:
         from gridspan import _tokenizer_assets
 
         tokenizer_path = _tokenizer_assets.path("word_bpe_49k.json")
-    pieces = materialize(docs.select("doc_id", "text").mapInArrow(cut(tokenizer_path, window, end_id), PIECES), "pack-pieces")
+    pieces = materialize(docs.select("doc_id", "text").mapInArrow(trimmed(cut(tokenizer_path, window, end_id)), PIECES), "pack-pieces")
     parts = max(1, -(-pieces.count() // group))
     dealt = pieces.withColumn("part", F.pmod(F.xxhash64("doc_id", "start", "ids_crc32"), F.lit(parts)))
     return dealt.groupBy("part").applyInArrow(place(window), PLACED)

@@ -20,7 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import small_batches, text_slices
+from .common import small_batches, text_slices, trimmed
 
 #: Bound of the learning sample; bytes of a text that one training step reads (chunks drawn at random).
 SAMPLE_DOCS, EPOCHS, BATCH, TRAIN_CHUNKS = 3_000, 6, 32, 6
@@ -180,9 +180,9 @@ def kept(docs: DataFrame, net: Network, least: float) -> DataFrame:
             yield b.filter(pa.array(score >= least))
 
     small_batches(docs.sparkSession)
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(trimmed(run), docs.schema)
 
 
 def scored(docs: DataFrame, net: Network) -> DataFrame:
     """One row per document: doc_id, score."""
-    return docs.select("doc_id", "text").mapInArrow(scores(net), SCORED)
+    return docs.select("doc_id", "text").mapInArrow(trimmed(scores(net)), SCORED)

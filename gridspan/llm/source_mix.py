@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, mix64, small_batches, stored, with_row_id, word_counts
+from .common import materialize, mix64, small_batches, stored, trimmed, with_row_id, word_counts
 
 WEIGHTS = (5.0, 2.0, 1.0)
 SHARE = 1.5
@@ -42,7 +42,7 @@ def sized(docs: DataFrame) -> DataFrame:
 
     small_batches(docs.sparkSession)
     picked = with_row_id(docs.select("doc_id", "source", "text"))
-    return picked.mapInArrow(count, "doc_id long, source string, row string, size long")
+    return picked.mapInArrow(trimmed(count), "doc_id long, source string, row string, size long")
 
 
 def targets(sizes: list[float], weights: tuple[float, ...] = WEIGHTS, share: float = SHARE, most: float = MOST) -> list[float]:

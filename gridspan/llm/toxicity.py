@@ -25,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import trimmed
+
 #: Bound of the learning sample (labelled documents, smallest hash of doc_id first).
 SAMPLE_DOCS = 6_000
 TREES, DEPTH, RATE, BINS, LEAST_LEAF = 80, 3, 0.15, 32, 8
@@ -229,4 +231,4 @@ def scores(model: Model):
 
 def scored(docs: DataFrame, model: Model) -> DataFrame:
     """One row per document: doc_id, score."""
-    return docs.select("doc_id", "text").mapInArrow(scores(model), SCORED)
+    return docs.select("doc_id", "text").mapInArrow(trimmed(scores(model)), SCORED)

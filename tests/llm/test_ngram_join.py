@@ -65,6 +65,12 @@ def test_equals_all_pairs(spark, family):
     assert result(ngram_join.joined(df)) == brute(family)
 
 
+def test_large_buckets_are_split(spark, family, monkeypatch):
+    monkeypatch.setattr(ngram_join, "BLOCK", 3)
+    df = spark.createDataFrame(family, "doc_id long, text string").repartition(4)
+    assert result(ngram_join.joined(df)) == brute(family)
+
+
 def test_given_documents(spark, sf_dir):
     df = spark.read.parquet(f"{sf_dir}/documents.parquet")
     rows = [(r["doc_id"], r["text"]) for r in df.select("doc_id", "text").collect()]

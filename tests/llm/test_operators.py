@@ -155,3 +155,13 @@ def test_search_is_exact(spark):
         assert sorted(got[q]) == [(k + 1, i, -s) for k, (s, i) in enumerate(order)]
     assert [i for _, i, _ in sorted(got[2020])] == [2040] and set(got) == {*range(0, 700, 20), 2020, 2040}
     assert block_ann.nearest(df.limit(0), F.col("id") % 20 == 0, 5).count() == 0
+
+
+def test_search_with_repeated_rows(spark):
+    """A repeated query id is one query; repeated candidates count each; lengths don't mix."""
+    rows = [(0, [1.0, 0.0]), (0, [1.0, 0.0]), (1, [0.9, 0.1]), (2, [0.5, 0.5]), (2, [0.5, 0.5]), (3, [-1.0, 0.0]), (4, [1.0]), (5, None), (6, [0.0, 0.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(3)
+    found = [(r["query_id"], r["rank"], r["vec_id"]) for r in block_ann.nearest(df, F.col("id") % 20 == 0, 3).collect()]
+    assert sorted(found) == [(0, 1, 1), (0, 2, 2), (0, 3, 2)]
+    assert [r["vec_id"] for r in sorted(block_ann.nearest(df, F.col("id") == 0, 9, group_rows=2).collect(), key=lambda r: r["rank"])] == [1, 2, 2, 3]
+    assert block_ann.nearest(df.limit(0), F.col("id") == 0, 9).count() == 0

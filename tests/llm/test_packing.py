@@ -84,3 +84,21 @@ def test_differencing_balances():
     found = packing.difference([8, 7, 6, 5, 4], 2)
     assert sorted(sum([8, 7, 6, 5, 4][k] for k in w) for w in found) in ([14, 16], [15, 15])
     assert sorted(k for w in packing.fill([5] * 9, 10) for k in w) == list(range(9))
+
+
+def test_rows_without_id(spark):
+    """Null ids, alone and beside others, repeated rows and a clashing column name."""
+    for ids in ((None, None), (None, 3, 3, 1)):
+        rows = result(spark, [(i, f"some words of text {k % 2}", "x") for k, i in enumerate(ids)])
+        assert sorted((r["doc_id"] is None, r["doc_id"] or 0) for r in rows) == sorted((i is None, i or 0) for i in ids)
+        assert len({(r["sequence_id"], r["offset"]) for r in rows}) == len(ids)
+
+
+def test_other_vocabularies_encode_whole_texts():
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    encoder, tokenizer = packing.WordEncoder(path), Tokenizer.from_file(path)
+    texts = ["Hello there.\n Two  lines", "", None, "ÉTÉ"]
+    ids, counts = encoder.encode(pa.array(texts, pa.string()))
+    want = [tokenizer.encode(t or "", add_special_tokens=False).ids for t in texts]
+    assert not encoder.by_words and ENCODER.by_words
+    assert counts.tolist() == [len(w) for w in want] and ids.tolist() == [i for w in want for i in w]

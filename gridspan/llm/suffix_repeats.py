@@ -32,7 +32,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import finished, materialize, mix64, small_batches, stored, text_slices, trimmed, with_row_id, word_bounds
@@ -44,9 +45,11 @@ LENGTH, GRAM, WORDS, WORD_GRAM = 400, 48, 51, 8
 HOT = 4096
 #: The low bit of an anchor's number tells its unit.
 BYTE_UNIT, WORD_UNIT = 0, 1
-SEGMENTS = "anchor long, digest binary, row string, start long, starts long, lead long"
-BODIES = "anchor long, digest binary, body binary, starts long, n long, lo long, hi long, hot boolean"
-FOUND = "anchor long, digest binary, runs array<bigint>, grp long, height long, offset long, open boolean"
+#: A segment's identity is its anchor and its digest, 127 bits; n, lo and hi (copies, range of the bytes before them) are
+#: given by one row of each identity and slice of texts, so that copies are combined before they are shuffled.
+SEGMENTS = "anchor long, digest long, row string, start long, starts long, n long, lo long, hi long"
+BODIES = "anchor long, digest long, body binary, starts long, n long, lo long, hi long, hot boolean"
+FOUND = "anchor long, digest long, runs array<bigint>, grp long, height long, offset long, open boolean"
 #: Positions of a slice are packed in the low bits of the numbers that are compared.
 PLACE_BITS = 24
 
@@ -86,9 +89,17 @@ def symbols(data: np.ndarray, offsets: np.ndarray, k: int, starts: np.ndarray, n
     return data[offsets[k] : offsets[k + 1]] if unit == BYTE_UNIT else numbers[at[k] : at[k + 1]]
 
 
-def leads(before: np.ndarray) -> np.ndarray:
-    """Symbols before starts as longs that are never -1, which stands for the begin of a text."""
-    return (before.astype(np.uint64) & np.uint64(0x7FFFFFFFFFFFFFFF)).view(np.int64)
+def combined(anchor: np.ndarray, digest: np.ndarray, lead: np.ndarray) -> tuple[np.ndarray, pa.Array, pa.Array]:
+    """n, lo, hi of segments: one row of each identity speaks for all, the others have n = 0."""
+    with np.errstate(over="ignore"):
+        key = mix64(anchor.view(np.uint64)) ^ (digest.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+    order = np.argsort(key, kind="stable")
+    cuts = np.flatnonzero(np.concatenate([[True], np.diff(key[order]) != 0]))
+    n, low, high = np.zeros(len(key), np.int64), np.zeros(len(key), np.int64), np.zeros(len(key), np.int64)
+    heads = order[cuts]
+    n[heads] = np.diff(np.concatenate([cuts, [len(key)]]))
+    low[heads], high[heads] = np.minimum.reduceat(lead[order], cuts), np.maximum.reduceat(lead[order], cuts)
+    return n, pa.array(low, mask=n == 0), pa.array(high, mask=n == 0)
 
 
 def split(sizes: tuple[tuple[int, int], ...]):
@@ -103,135 +114,175 @@ def split(sizes: tuple[tuple[int, int], ...]):
                 numbers, at = word_numbers(data, starts_of, ends), np.searchsorted(starts_of, offsets)
                 for k in range(hi - lo):
                     for unit, (length, gram) in enumerate(sizes):
-                        body = symbols(data, offsets, k, starts_of, numbers, at, unit)
+                        body = data[offsets[k] : offsets[k + 1]] if unit == BYTE_UNIT else numbers[at[k] : at[k + 1]]
                         if not length or len(body) < length:
                             continue
                         raw, size = body.tobytes(), body.itemsize
                         first, count, anchor = segments_of(body, length, gram)
-                        starts, counts = first.tolist(), count.tolist()
                         cols[0].append((anchor & ~1) | unit)
-                        cols[1].extend(hashlib.blake2b(raw[s * size : (s + n + length - 1) * size], digest_size=16).digest() for s, n in zip(starts, counts, strict=True))
-                        cols[2].extend([rows[lo + k]] * len(starts))
+                        cols[1].extend(hashlib.blake2b(raw[s * size : (s + n + length - 1) * size], digest_size=8).digest() for s, n in zip(first.tolist(), count.tolist(), strict=True))
+                        cols[2].extend([rows[lo + k]] * len(first))
                         cols[3].append(first)
                         cols[4].append(count)
-                        cols[5].append(np.where(first > 0, leads(body[np.maximum(first - 1, 0)]), -1))
+                        # words before a passage aren't told apart: only groups of byte strings are given out
+                        cols[5].append(np.where(first > 0, body[np.maximum(first - 1, 0)].astype(np.int64), -1) if unit == BYTE_UNIT else np.full(len(first), -1))
                 if cols[1]:
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array(np.concatenate(cols[0])), pa.array(cols[1], pa.binary()), pa.array(cols[2], pa.string()), *(pa.array(np.concatenate(c)) for c in cols[3:])],
-                        names=["anchor", "digest", "row", "start", "starts", "lead"],
-                    )
+                    anchor, digest = np.concatenate(cols[0]), np.frombuffer(b"".join(cols[1]), "<i8")
+                    out = [anchor, digest, pa.array(cols[2], pa.string()), np.concatenate(cols[3]), np.concatenate(cols[4]), *combined(anchor, digest, np.concatenate(cols[5]))]
+                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in out], names=_names(SEGMENTS))
 
     return run
 
 
+def _names(schema: str) -> list[str]:
+    return [c.strip().split(" ")[0] for c in schema.split(",")]
+
+
 def common_prefix(a: np.ndarray, b: np.ndarray) -> int:
     n = min(len(a), len(b))
     other = a[:n] != b[:n]
-    return int(np.argmax(other)) if n and other.any() else n
-
-
-class Bucket:
-    """The distinct segments of one anchor: contents, starts, copies, range of the symbols before them."""
-
-    def __init__(self, bodies: list[np.ndarray], starts: list[int], copies: list[int], lows: list[int], highs: list[int], length: int):
-        self.bodies, self.length = bodies, length
-        self.segment = np.repeat(np.arange(len(bodies)), starts)
-        self.start = np.concatenate([np.arange(s) for s in starts])
-        number = []
-        low, high = np.empty(len(self.start), np.int64), np.empty(len(self.start), np.int64)
-        at = 0
-        for body, n, lo, hi in zip(bodies, starts, lows, highs, strict=True):
-            sums, down = rolling(body), powers(len(body) + 1)[1]
-            with np.errstate(over="ignore"):
-                number.append(((sums[length:] - sums[:-length]) * down[: len(body) - length + 1])[:n])
-            low[at], high[at] = lo, hi
-            low[at + 1 : at + n] = high[at + 1 : at + n] = leads(body[: n - 1])
-            at += n
-        _, self.kind, count = np.unique(np.concatenate(number), return_inverse=True, return_counts=True)
-        many = np.bincount(self.kind, np.repeat(copies, starts)) > 1
-        least, most = np.full(len(count), np.iinfo(np.int64).max), np.full(len(count), -1)
-        np.minimum.at(least, self.kind, low)
-        np.maximum.at(most, self.kind, high)
-        diverse = (least < most) | (least == -1)
-        first = np.zeros(len(count), bool)
-        first[self.kind[self.start == 0]] = True
-        self.low, self.high, self.copies = low, high, np.array(copies)
-        #: starts whose strings are met more than once and can't be reached from a string further left in the bucket
-        self.heads = np.flatnonzero(many[self.kind] & (diverse | first)[self.kind])
+    at = int(np.argmax(other)) if n else 0
+    return at if n and other[at] else n
+
 
-    def intervals(self) -> Iterator[tuple[int, np.ndarray, bool, bool]]:
-        """(common length, members as places in segment/start, left extensions differ, a member's segment ends there)."""
-        bodies, seg, start = self.bodies, self.segment, self.start
-        suffix = {int(h): bodies[seg[h]][start[h] :] for h in self.heads}  # views, no copies
+class Buckets:
+    """The distinct segments of some anchors of one unit, end to end, and the interval trees over them.
+
+    data holds all contents, ``first`` where each begins; starts, copies, lo and hi are by segment.
+    """
+
+    def __init__(self, data: np.ndarray, first: np.ndarray, anchor: np.ndarray, starts: np.ndarray, copies: np.ndarray, lo: np.ndarray, hi: np.ndarray, length: int):
+        self.data, self.length, self.starts, self.copies = data, length, starts, copies
+        self.begin = np.cumsum(starts) - starts  # of each segment among all starts
+        self.segment = np.repeat(np.arange(len(starts)), starts)
+        self.start = np.arange(len(self.segment)) - self.begin[self.segment]
+        self.place = first[self.segment] + self.start
+        self.end = first + starts + length - 1
+        sums, down = rolling(data), powers(len(data) + 1)[1]
+        with np.errstate(over="ignore"):
+            number = mix64((sums[self.place + length] - sums[self.place]) * down[self.place]) ^ mix64(anchor.view(np.uint64))[self.segment]
+        _, self.kind, count = np.unique(number, return_inverse=True, return_counts=True)
+        before = data[np.maximum(self.place - 1, 0)].astype(np.uint64).view(np.int64) if data.itemsize == 1 else np.full(len(self.place), -1)
+        opens = self.start == 0
+        self.low, self.high = np.where(opens, lo[self.segment], before), np.where(opens, hi[self.segment], before)
+        many = np.bincount(self.kind, copies[self.segment]) > 1
+        live = many[self.kind]
+        least, most, candidate = np.full(len(count), np.iinfo(np.int64).max), np.full(len(count), -1), np.zeros(len(count), bool)
+        if data.itemsize == 1:
+            np.minimum.at(least, self.kind[live], self.low[live])
+            np.maximum.at(most, self.kind[live], self.high[live])
+        else:  # words: compared as they are, but for the segments' first ones
+            inner = live & ~opens
+            word = (data[np.maximum(self.place - 1, 0)] >> np.uint64(1)).view(np.int64)
+            np.minimum.at(least, self.kind[inner], word[inner])
+            np.maximum.at(most, self.kind[inner], word[inner])
+        candidate[self.kind[live & opens]] = True
+        candidate |= (least < most) | (least == -1)
+        #: starts whose strings are met more than once and can't be reached from a string further left in the bucket
+        self.heads = np.flatnonzero(live & candidate[self.kind])
+
+    def intervals(self) -> Iterator[tuple[int, list[int], bool, bool]]:
+        """(common length, members as numbers of starts, left extensions differ, a member's segment ends there)."""
+        heads = self.heads.tolist()
+        suffix = {h: self.data[a:z] for h, a, z in zip(heads, self.place[self.heads].tolist(), self.end[self.segment[self.heads]].tolist(), strict=True)}  # views, no copies
+        kind = dict(zip(heads, self.kind[self.heads].tolist(), strict=True))
+        twice = dict(zip(heads, (self.copies[self.segment[self.heads]] > 1).tolist(), strict=True))
+        low, high = (dict(zip(heads, x[self.heads].tolist(), strict=True)) for x in (self.low, self.high))
         # the suffix array, strings of one kind together; a segment with copies stands twice
-        array = sorted(suffix, key=lambda h: (self.kind[h], suffix[h].astype(">u8").tobytes() if suffix[h].itemsize > 1 else suffix[h].tobytes()))
-        array = [h for h in array for _ in range(2 if self.copies[seg[h]] > 1 else 1)]
-        heights = [common_prefix(suffix[a], suffix[b]) if self.kind[a] == self.kind[b] else 0 for a, b in zip(array, array[1:], strict=False)]
+        array = [h for h in sorted(heads, key=lambda h: (kind[h], suffix[h].tobytes())) for _ in range(1 + twice[h])]
+        heights = [len(suffix[a]) if a == b else common_prefix(suffix[a], suffix[b]) if kind[a] == kind[b] else 0 for a, b in zip(array, array[1:], strict=False)]
         stack: list[tuple[int, int]] = []  # open intervals: common length, left end
         for i, h in enumerate([*heights, 0]):
             left, h = i, h if h >= self.length else 0
             while stack and stack[-1][0] > h:
                 height, left = stack.pop()
-                members = np.unique(array[left : i + 1])
-                lo, hi = int(self.low[members].min()), int(self.high[members].max())
-                yield height, members, lo < hi or lo == -1, any(len(suffix[m]) == height for m in members.tolist())
+                members = sorted(set(array[left : i + 1]))
+                lo, hi = min(low[m] for m in members), max(high[m] for m in members)
+                yield height, members, lo < hi or lo == -1, any(len(suffix[m]) == height for m in members)
             if h and (not stack or stack[-1][0] < h):
                 stack.append((h, left))
 
-    def solve(self) -> tuple[list[list[int]], list[tuple[int, int, int, int, bool]]]:
+    def solve(self, with_groups: bool) -> tuple[pa.Array, list[tuple[int, int, int, int, bool]]]:
         """Per segment its repeating runs of starts; and rows (segment, group, common length, start, open) of the maximal groups."""
-        marks = [np.zeros(len(b) + 2, np.int32) for b in self.bodies]
-        groups = []
+        change = np.zeros(len(self.segment) + 1, np.int64)
+        at, span, groups = [], [], []
         for g, (height, members, diverse, ends) in enumerate(self.intervals()):
-            for m in members.tolist():
-                k, s = int(self.segment[m]), int(self.start[m])
-                marks[k][s] += 1
-                marks[k][s + height - self.length + 1] -= 1
-                if diverse:
-                    groups.append((k, g, height, s, ends))
-        runs = []
-        for m in marks:
-            edge = np.diff(np.concatenate([[0], (np.cumsum(m) > 0).astype(np.int8), [0]]))
-            a, z = np.flatnonzero(edge > 0), np.flatnonzero(edge < 0)
-            runs.append(np.stack([a, z - a], axis=1).ravel().tolist())
-        return runs, groups
-
-
-def as_symbols(body: bytes, anchor: int) -> np.ndarray:
-    return np.frombuffer(body, np.uint64 if anchor & 1 else np.uint8)
-
-
-def _found(rows: list[tuple]) -> pa.RecordBatch:
-    kinds = (pa.int64(), pa.binary(), pa.list_(pa.int64()), pa.int64(), pa.int64(), pa.int64(), pa.bool_())
-    cols = list(zip(*rows, strict=True)) if rows else [[]] * len(kinds)
-    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["anchor", "digest", "runs", "grp", "height", "offset", "open"])
-
-
-def solve(sizes: tuple[tuple[int, int], ...]):
+            at += members
+            span += [height - self.length + 1] * len(members)
+            if with_groups and diverse:
+                groups += [(int(self.segment[m]), g, height, int(self.start[m]), ends) for m in members]
+        at, span = np.array(at, np.int64), np.array(span, np.int64)
+        np.add.at(change, at, 1)
+        np.add.at(change, at + span, -1)
+        covered = np.cumsum(change[:-1]) > 0
+        opens = self.start == 0
+        closes = np.concatenate([opens[1:], [True]])
+        a = np.flatnonzero(covered & (opens | ~np.concatenate([[False], covered[:-1]])))
+        z = np.flatnonzero(covered & (closes | ~np.concatenate([covered[1:], [False]]))) + 1
+        number = np.searchsorted(self.segment[a], np.arange(len(self.starts) + 1))
+        return pa.ListArray.from_arrays(pa.array(2 * number, pa.int32()), pa.array(np.stack([self.start[a], z - a], axis=1).ravel())), groups
+
+
+def as_buckets(rows: pa.Table, unit: int, length: int) -> Buckets:
+    """Rows (anchor, digest, body, starts, n, lo, hi) of one unit."""
+    body = rows["body"].combine_chunks()
+    offsets = np.frombuffer(body.buffers()[1], np.int32)[body.offset : body.offset + len(body) + 1].astype(np.int64)
+    data = np.frombuffer(body.buffers()[2], np.uint8)[offsets[0] : offsets[-1]]
+    size = 1 if unit == BYTE_UNIT else 8
+    if size > 1:
+        data = data.copy().view(np.uint64)
+    anchor, starts, n, lo, hi = (rows[c].to_numpy() for c in ("anchor", "starts", "n", "lo", "hi"))
+    return Buckets(data, (offsets[:-1] - offsets[0]) // size, anchor, starts, n, lo, hi, length)
+
+
+#: Rows whose buckets a task solves together, so that small ones share their cost.
+HELD_ROWS = 2000
+
+
+def solve(sizes: tuple[tuple[int, int], ...], with_groups: bool):
     """Kernel over rows sorted by anchor: buckets to runs of their segments (grp null), and to the members of their groups."""
 
-    def flush(rows: list[dict]) -> pa.RecordBatch:
-        anchor = rows[0]["anchor"]
-        bodies = [as_symbols(r["body"], anchor) for r in rows]
-        runs, groups = Bucket(bodies, [r["starts"] for r in rows], [r["n"] for r in rows], [r["lo"] for r in rows], [r["hi"] for r in rows], sizes[anchor & 1][0]).solve()
-        out = [(anchor, r["digest"], x, None, None, None, None) for r, x in zip(rows, runs, strict=True) if x]
-        return _found(out + [(anchor, rows[k]["digest"], None, g, h, s, e) for k, g, h, s, e in groups])
+    def flush(rows: pa.Table) -> Iterator[pa.RecordBatch]:
+        units = rows["anchor"].to_numpy() & 1
+        for unit in (BYTE_UNIT, WORD_UNIT):
+            some = rows.filter(pa.array(units == unit))
+            if not len(some):
+                continue
+            runs, groups = as_buckets(some, unit, sizes[unit][0]).solve(with_groups)
+            anchor, digest = some["anchor"].to_numpy(), some["digest"].to_numpy()
+            keep = np.flatnonzero(pa.compute.list_value_length(runs).to_numpy(zero_copy_only=False) > 0)
+            yield _found(anchor[keep], digest[keep], runs.take(pa.array(keep)), None)
+            if groups:
+                k, *rest = (list(c) for c in zip(*groups, strict=True))
+                yield _found(anchor[k], digest[k], None, rest)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bucket: list[dict] = []
+        held: list[pa.Table] = []
         for b in batches:
-            for r in b.to_pylist():
-                if bucket and bucket[0]["anchor"] != r["anchor"]:
-                    yield flush(bucket)
-                    bucket = []
-                bucket.append(r)
-        if bucket:
-            yield flush(bucket)
+            held.append(pa.Table.from_batches([b]))
+            if sum(map(len, held)) < HELD_ROWS:
+                continue
+            rows = pa.concat_tables(held)
+            anchor = rows["anchor"].to_numpy()
+            whole = int(np.searchsorted(anchor, anchor[-1]))
+            if whole:
+                yield from flush(rows.slice(0, whole))
+            held = [rows.slice(whole)]
+        if held and sum(map(len, held)):
+            yield from flush(pa.concat_tables(held))
 
     return run
 
 
-STRINGS = "anchor long, digest binary, s long, h1 long, h2 long, n long, lo long, hi long"
+def _found(anchor: np.ndarray, digest: np.ndarray, runs: pa.Array | None, group: list[list] | None) -> pa.RecordBatch:
+    n = len(anchor)
+    cols = [pa.array(anchor), pa.array(digest), runs if runs is not None else pa.nulls(n, pa.list_(pa.int64()))]
+    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.bool_())
+    cols += [pa.array(c, t) for c, t in zip(group, kinds, strict=True)] if group else [pa.nulls(n, t) for t in kinds]
+    return pa.RecordBatch.from_arrays(cols, names=_names(FOUND))
+
+
+STRINGS = "anchor long, digest long, s long, h1 long, h2 long, n long, lo long, hi long"
 
 
 def strings(sizes: tuple[tuple[int, int], ...]):
@@ -240,15 +291,16 @@ def strings(sizes: tuple[tuple[int, int], ...]):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for r in b.to_pylist():
-                body, length, n = as_symbols(r["body"], r["anchor"]), sizes[r["anchor"] & 1][0], r["starts"]
+                unit, n = r["anchor"] & 1, r["starts"]
+                body, length = np.frombuffer(r["body"], np.uint64 if unit else np.uint8), sizes[unit][0]
                 pair = []
                 for numbers in (body, mix64(body.astype(np.uint64) + np.uint64(0x51ED270B))):
                     sums, down = rolling(numbers), powers(len(body) + 1)[1]
                     with np.errstate(over="ignore"):
                         pair.append(((sums[length:] - sums[:-length]) * down[: len(body) - length + 1])[:n].view(np.int64))
-                before = leads(body[: n - 1])
-                cols = [np.full(n, r["anchor"]), pa.array([r["digest"]] * n, pa.binary()), np.arange(n), *pair, np.full(n, r["n"]), np.concatenate([[r["lo"]], before]), np.concatenate([[r["hi"]], before])]
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=[c.strip().split(" ")[0] for c in STRINGS.split(",")])
+                before = body[: n - 1].astype(np.int64) if unit == BYTE_UNIT else np.full(n - 1, -1)
+                cols = [np.full(n, r["anchor"]), np.full(n, r["digest"]), np.arange(n), *pair, np.full(n, r["n"]), np.concatenate([[r["lo"]], before]), np.concatenate([[r["hi"]], before])]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=_names(STRINGS))
 
     return run
 
@@ -265,11 +317,12 @@ def fetch(sizes: tuple[tuple[int, int], ...]):
                 for k, wanted in enumerate(b["wanted"].slice(lo, hi - lo).to_pylist()):
                     for w in wanted:
                         unit = w["anchor"] & 1
-                        body = symbols(data, offsets, k, starts_of, numbers, at, unit)[w["start"] : w["start"] + w["starts"] + sizes[unit][0] - 1]
-                        for col, v in zip(cols, (w["anchor"], w["digest"], body.tobytes(), w["starts"], w["n"], w["lo"], w["hi"], w["hot"]), strict=True):
+                        body = data[offsets[k] : offsets[k + 1]] if unit == BYTE_UNIT else numbers[at[k] : at[k + 1]]
+                        body = body[w["start"] : w["start"] + w["starts"] + sizes[unit][0] - 1].tobytes()
+                        for col, v in zip(cols, (w["anchor"], w["digest"], body, w["starts"], w["n"], w["lo"], w["hi"], w["hot"]), strict=True):
                             col.append(v)
-                kinds = (pa.int64(), pa.binary(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.bool_())
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=[c.strip().split(" ")[0] for c in BODIES.split(",")])
+                kinds = (pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.bool_())
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=_names(BODIES))
 
     return run
 
@@ -322,31 +375,34 @@ def hot_runs(bodies: DataFrame, sizes: tuple[tuple[int, int], ...]) -> DataFrame
     return runs.unionByName(members)
 
 
-def repeats(docs: DataFrame, sizes: tuple[tuple[int, int], ...]) -> tuple[DataFrame, DataFrame]:
-    """(segments: all places; found: runs of starts and group members of the distinct segments)."""
+def repeats(docs: DataFrame, sizes: tuple[tuple[int, int], ...], with_groups: bool) -> tuple[DataFrame, DataFrame]:
+    """(segments: all places; found: runs of starts, and group members if wanted, of the distinct segments)."""
     spark = docs.sparkSession
     small_batches(spark)
     texts = with_row_id(docs.select("doc_id", F.col("text").alias("text")))
     segments = materialize(texts.select("_row", "text").mapInArrow(trimmed(split(sizes)), SEGMENTS), "repeat-segments")
-    kinds = segments.groupBy("anchor", "digest").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("row", "start", "starts")).alias("one"), F.min("lead").alias("lo"), F.max("lead").alias("hi"))
+    # one exchange by anchor serves the copies of a segment and the segments of an anchor
+    kinds = segments.where("n > 0").repartition("anchor").groupBy("anchor", "digest").agg(F.sum("n").alias("n"), F.min(F.struct("row", "start", "starts")).alias("one"), F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    kinds = kinds.withColumn("k", F.count(F.lit(1)).over(Window.partitionBy("anchor"))).where("n > 1 OR k > 1")
     kinds = materialize(kinds, "repeat-kinds")
-    mixed = materialize(kinds.groupBy("anchor").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("anchor", (F.col("k") > HOT).alias("hot")), "repeat-mixed")
-    wanted = kinds.join(mixed, "anchor").select("one.row", F.struct("anchor", "digest", "one.start", "one.starts", "n", "lo", "hi", "hot").alias("w")).groupBy("row").agg(F.collect_list("w").alias("wanted"))
+    finished(spark)
+    hot = F.col("k") > HOT
+    wanted = kinds.where("k > 1").select("one.row", F.struct("anchor", "digest", "one.start", "one.starts", "n", "lo", "hi", hot.alias("hot")).alias("w")).groupBy("row").agg(F.collect_list("w").alias("wanted"))
     bodies = texts.join(wanted.withColumnRenamed("row", "_row"), "_row").select("text", "wanted").mapInArrow(trimmed(fetch(sizes)), BODIES)
-    hot = not mixed.where("hot").isEmpty()
-    if hot:  # read twice
+    some_hot = not kinds.where(hot).isEmpty()
+    if some_hot:  # read twice
         bodies = materialize(bodies, "repeat-bodies")
-    found = bodies.where("not hot").drop("hot").repartition("anchor").sortWithinPartitions("anchor").mapInArrow(trimmed(solve(sizes)), FOUND)
-    if hot:
+    found = bodies.where("not hot").drop("hot").repartition("anchor").sortWithinPartitions("anchor").mapInArrow(trimmed(solve(sizes, with_groups)), FOUND)
+    if some_hot:
         found = found.unionByName(hot_runs(bodies.where("hot").drop("hot"), sizes))
     # alone under its anchor, a segment that is met more than once repeats as a whole
-    alone = kinds.where("n > 1").join(mixed, "anchor", "left_anti")
+    alone = kinds.where("k = 1")
     length = F.when(F.col("anchor") % 2 == 0, sizes[0][0]).otherwise(sizes[1][0])
     nothing = [F.lit(None).cast(t).alias(c) for c, t in (("grp", "long"), ("height", "long"), ("offset", "long"), ("open", "boolean"))]
     whole = alone.select("anchor", "digest", F.array(F.lit(0).cast("long"), F.col("one.starts")).alias("runs"), *nothing)
     own = alone.where("lo < hi OR lo = -1").select("anchor", "digest", F.lit(None).cast("array<bigint>").alias("runs"), F.lit(0).cast("long").alias("grp"), (F.col("one.starts") + length - 1).cast("long").alias("height"), F.lit(0).cast("long").alias("offset"), F.lit(True).alias("open"))
-    found = materialize(found.unionByName(whole).unionByName(own), "repeat-found")
-    finished(spark, kinds, mixed, *([bodies] if hot else []))
+    found = materialize(found.unionByName(whole).unionByName(own) if with_groups else found.unionByName(whole), "repeat-found")
+    finished(spark, kinds, *([bodies] if some_hot else []))
     return segments, found
 
 
@@ -358,7 +414,7 @@ def repeat_groups(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> Da
     as members of the next anchor's interval.
     """
     docs = stored(docs)
-    segments, found = repeats(docs, ((length, gram), (0, 0)))
+    segments, found = repeats(docs, ((length, gram), (0, 0)), True)
     members = found.where("grp IS NOT NULL").select("anchor", "digest", "grp", "height", "offset", "open")
     placed = members.join(segments.select("anchor", "digest", "row", "start"), ["anchor", "digest"])
     names = with_row_id(docs.select("doc_id")).select("doc_id", F.col("_row").alias("row"))
@@ -369,7 +425,7 @@ def removed(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, words: int
     """One row per document: doc_id, n_bytes, n_removed, spans (bytes), passages (repeated words, not removed), kept (bytes)."""
     docs = stored(docs)
     sizes = ((length, gram), (words, word_gram))
-    segments, found = repeats(docs, sizes)
+    segments, found = repeats(docs, sizes, False)
     runs = found.where("grp IS NULL").select("anchor", "digest", "runs")
     pairs = F.transform(F.sequence(F.lit(0), F.size("runs") - 2, F.lit(2)), lambda i: F.struct(F.pmod("anchor", F.lit(2)).cast("int").alias("unit"), (F.col("start") + F.get("runs", i)).alias("first"), F.get("runs", i + 1).alias("count")))
     per_row = segments.join(runs, ["anchor", "digest"]).select("row", F.explode(pairs).alias("r")).groupBy("row").agg(F.collect_list("r").alias("runs"))
@@ -384,5 +440,7 @@ def maximal_groups(bodies: dict[int, bytes], length: int = LENGTH) -> list[tuple
     keys = [k for k, b in bodies.items() if len(b) >= length]
     if not keys:
         return []
-    bucket = Bucket([np.frombuffer(bodies[k], np.uint8) for k in keys], [len(bodies[k]) - length + 1 for k in keys], [1] * len(keys), [-1] * len(keys), [-1] * len(keys), length)
-    return [(h, sorted((keys[bucket.segment[m]], int(bucket.start[m])) for m in members)) for h, members, diverse, _ in bucket.intervals() if diverse]
+    sizes = np.array([len(bodies[k]) for k in keys])
+    alone = np.ones(len(keys), np.int64)
+    found = Buckets(np.frombuffer(b"".join(bodies[k] for k in keys), np.uint8), np.cumsum(sizes) - sizes, 0 * alone, sizes - length + 1, alone, -alone, -alone, length)
+    return [(h, sorted((keys[found.segment[m]], int(found.start[m])) for m in members)) for h, members, diverse, _ in found.intervals() if diverse]

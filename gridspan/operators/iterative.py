@@ -46,14 +46,26 @@ def power_iteration(apply: Product, start: DataFrame, tol: float = 1e-6, most: i
     return value, x, most
 
 
-def pagerank(entries: DataFrame, vertices: DataFrame, n: int, damping: float = 0.85, steps: int = 5, tol: float | None = None) -> DataFrame:
-    """i, rank: fixed steps, or until the sum of changes is below tol. Mass of vertices without links is spread evenly."""
+def link_matrix(entries: DataFrame) -> DataFrame:
+    """Entries (j, i, 1 / d_i) of the matrix that spreads each vertex's rank over its links; a layout can be made of it."""
     out = entries.groupBy("i").agg(F.count(F.lit(1)).alias("d"))
-    links = materialize(entries.select("i", "j").join(out, "i"), "links")
+    return entries.select("i", "j").join(out, "i").select(F.col("j").alias("i"), F.col("i").alias("j"), (F.lit(1.0) / F.col("d")).alias("v"))
+
+
+def pagerank(entries: DataFrame, vertices: DataFrame, n: int, damping: float = 0.85, steps: int = 5, tol: float | None = None, spread: Product | None = None) -> DataFrame:
+    """i, rank: fixed steps, or until the sum of changes is below tol. Mass of vertices without links is spread evenly.
+
+    ``spread`` is the product with ``link_matrix``, for instance over a frozen layout; without it links are joined anew in each step.
+    """
+    out = entries.groupBy("i").agg(F.count(F.lit(1)).alias("d"))
+    links = materialize(entries.select("i", "j").join(out, "i"), "links") if spread is None else None
     r = materialize(vertices.select("i").join(out, "i", "left").select("i", F.isnull("d").alias("dangling"), F.lit(1.0 / n).alias("rank")), "rank")
     while True:
         lost = r.agg(F.coalesce(F.sum(F.when(F.col("dangling"), F.col("rank"))), F.lit(0.0))).first()[0]
-        came = links.join(r.select("i", "rank"), "i").groupBy(F.col("j").alias("i")).agg(F.sum(F.col("rank") / F.col("d")).alias("came"))
+        if spread is None:
+            came = links.join(r.select("i", "rank"), "i").groupBy(F.col("j").alias("i")).agg(F.sum(F.col("rank") / F.col("d")).alias("came"))
+        else:
+            came = spread(r.select("i", F.col("rank").alias("x"))).withColumnRenamed("x", "came")
         fresh = r.join(came, "i", "left").select("i", "dangling", (F.lit((1 - damping) / n + damping * lost / n) + damping * F.coalesce("came", F.lit(0.0))).alias("rank"), F.col("rank").alias("old"))
         fresh = materialize(fresh, "rank")
         change = fresh.agg(F.sum(F.abs(F.col("rank") - F.col("old")))).first()[0] if tol is not None else None

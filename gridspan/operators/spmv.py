@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.mixing import mix, mix_sql
-from ..session import LOOP_CONF, materialize, settings
+from ..session import LOOP_CONF, in_force, materialize, settings
 from .layout import Layout
 
 
@@ -80,9 +80,33 @@ def combine(yfold: DataFrame) -> DataFrame:
     return yfold.groupBy("okey", "i").agg(F.sum("y").alias("x")).select("i", "x")
 
 
+def product(m: PlacedMatrix, x: DataFrame) -> DataFrame:
+    """The four phases as one lazy frame; without exchanges of nonzeros only if planned under LOOP_CONF."""
+    return combine(fold(m, local_multiply(m, expand(m, x))))
+
+
 def multiply_placed(m: PlacedMatrix, x: DataFrame) -> DataFrame:
-    with settings(x.sparkSession, LOOP_CONF):
-        return combine(fold(m, local_multiply(m, expand(m, x))))
+    """y = A x over a frozen layout, planned and run under LOOP_CONF.
+
+    Where the caller holds these settings the frame is lazy and runs with what follows; elsewhere the
+    product runs here and its result lies in the shared folder, so that no later plan can move nonzeros.
+    """
+    spark = x.sparkSession
+    if in_force(spark, LOOP_CONF):
+        return product(m, x)
+    with settings(spark, LOOP_CONF):
+        return materialize(product(m, x), "product")
+
+
+def multiply_placed_block(m: PlacedMatrix, xs: DataFrame, b: int) -> DataFrame:
+    """Y = A X for vectors (i, x array of b) over a frozen layout: the same four phases, a row of b numbers at a time."""
+    spark = xs.sparkSession
+    with settings(spark, LOOP_CONF):
+        met = m.placed.join(expand(m, xs), ["pkey", "j"])
+        part = met.groupBy("pkey", "okey", "i").agg(*[F.sum(F.col("v") * F.get("x", F.lit(k))).alias(f"y{k}") for k in range(b)])
+        sent = part.drop("pkey").repartition(m.p, "okey")
+        whole = sent.groupBy("okey", "i").agg(F.array(*[F.sum(f"y{k}") for k in range(b)]).alias("x")).select("i", "x")
+        return materialize(whole, "product")
 
 
 def multiply_naive(entries: DataFrame, x: DataFrame) -> DataFrame:
@@ -91,7 +115,7 @@ def multiply_naive(entries: DataFrame, x: DataFrame) -> DataFrame:
 
 
 def multiply_broadcast(entries: DataFrame, x: DataFrame, most: int = 2_000_000) -> DataFrame:
-    """x sent whole to every executor; refused beyond ``most`` entries, where the placed way stands in."""
+    """x sent whole to every executor if it has ``most`` entries at most; beyond them the nonzeros are shuffled."""
     if x.limit(most + 1).count() > most:
         return multiply_naive(entries, x)
     return entries.join(F.broadcast(x.withColumnRenamed("i", "j")), "j").groupBy("i").agg(F.sum(F.col("v") * F.col("x")).alias("x"))
@@ -132,22 +156,26 @@ def multiply(layout: Layout, x: DataFrame, strategy: str = "routed", transpose:
 
 
 def multiply_block(entries: DataFrame, xs: DataFrame, b: int) -> DataFrame:
-    """Y = A X for vectors (i, x array of b)."""
+    """Y = A X for vectors (i, x array of b) without a layout."""
     met = entries.join(xs.withColumnRenamed("i", "j"), "j")
     return met.groupBy("i").agg(F.array(*[F.sum(F.col("v") * F.get("x", F.lit(k))) for k in range(b)]).alias("x"))
 
 
 def repeat_multiply(m: PlacedMatrix, x: DataFrame, times: int = 100, mode: str = "same", scale: float = 1.0, every: int = 8) -> DataFrame:
-    """The benchmark unit: the same product again and again, or a chain y -> x with rescaling."""
+    """The benchmark unit: the same product again and again, or a chain y -> x with rescaling.
+
+    A chain is written every ``every`` products, which bounds its lineage.
+    """
     y = x
-    for k in range(times):
-        y = multiply_placed(m, x if mode == "same" else y)
-        if mode == "chain":
-            y = y.select("i", (F.col("x") * scale).alias("x"))
-            if (k + 1) % every == 0:
+    with settings(x.sparkSession, LOOP_CONF):
+        for k in range(times):
+            y = product(m, x if mode == "same" else y)
+            if mode == "chain":
+                y = y.select("i", (F.col("x") * scale).alias("x"))
+            elif k < times - 1:
+                y.write.format("noop").mode("overwrite").save()
+            if k == times - 1 or (mode == "chain" and (k + 1) % every == 0):
                 y = materialize(y, "chain")
-        else:
-            y.write.format("noop").mode("overwrite").save()
     return y
 
 

@@ -13,8 +13,8 @@ from ..operators.layout import GridShape, Layout, grid_layout, row_layout
 from ..operators.matrix import laplacian, vertices
 from ..operators.measures import measures
 from ..operators.parts import block_parts, random_parts
-from ..operators.spmv import assemble, integer_vector, multiply_naive, multiply_placed
-from ..session import kept
+from ..operators.spmv import assemble, integer_vector, multiply_naive, product
+from ..session import LOOP_CONF, kept, settings
 from ..sources import graphs
 
 #: partitioner of each family name.
@@ -86,11 +86,12 @@ def time_spmv(graph: Graph, rule: str, method: str, p: int, times: int = 5) -> f
     else:
         m = assemble(graph.layout(rule, method, p))
         m.placed.count(), m.routes.count(), m.owners.count()
-        run = lambda: multiply_placed(m, x)
+        run = lambda: product(m, x)
     taken = []
     for _ in range(times):
         began = time.time()
-        run().write.format("noop").mode("overwrite").save()
+        with settings(graph.spark, {} if m is None else LOOP_CONF):
+            run().write.format("noop").mode("overwrite").save()
         taken.append(time.time() - began)
     x.unpersist()
     if m is not None:

@@ -59,6 +59,10 @@ def kept(spark: SparkSession, key: tuple, build: Callable[[], DataFrame]) -> Dat
     return _kept[full]
 
 
+def in_force(spark: SparkSession, conf: dict[str, str]) -> bool:
+    return all(spark.conf.get(k, None) == v for k, v in conf.items())
+
+
 @contextlib.contextmanager
 def settings(spark: SparkSession, conf: dict[str, str]) -> Iterator[None]:
     before = {k: spark.conf.get(k, None) for k in conf}

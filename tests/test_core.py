@@ -126,6 +126,52 @@ def test_local_phase_has_no_exchange(spark, scale_free):
     assert "Join" in "".join(seen[:scan]) and "Exchange" not in "".join(seen[:scan])
 
 
+def shuffled_rows(spark, action):
+    """Rows that the stages of an action have written to shuffles, as run."""
+    store = spark.sparkContext._jsc.sc().statusStore()
+
+    def written(first):
+        spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty(30_000)
+        total, k = 0, first
+        while True:
+            try:
+                total += store.lastStageAttempt(k).shuffleWriteRecords()
+            except Exception:  # no such stage: the ids end here, but for skipped ones
+                if k > first + 400:
+                    return total
+            k += 1
+
+    mark = spark.range(3).repartition(2).count() and max(spark.sparkContext.statusTracker().getJobInfo(j).stageIds[-1] for j in spark.sparkContext.statusTracker().getJobIdsForGroup(None)[:50])
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty(30_000)
+    action()
+    return written(mark + 1)
+
+
+def test_product_as_run_moves_no_nonzeros(spark, scale_free):
+    """Under default settings the shuffles of multiply_placed carry x, its copies for the parts and the partial sums."""
+    e, v, n = scale_free
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")  # as for sides of any size
+    try:
+        m = S.assemble(L.grid_layout(e, P.block_parts(v, n, 4), L.GridShape(2, 2)))
+        x = S.integer_vector(v).persist()
+        copies, sums, entries = m.routes.count(), m.placed.select("pkey", "i").distinct().count(), x.count()
+        assert shuffled_rows(spark, lambda: S.multiply_placed(m, x)) == entries + copies + sums
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    want = {r["i"]: r["x"] for r in S.multiply_naive(e, S.integer_vector(v)).collect()}
+    assert {r["i"]: r["x"] for r in S.multiply_placed(m, x).collect()} == want
+    twice = S.multiply_placed_block(m, x.select("i", F.array("x", F.col("x") * 2).alias("x")), 2)
+    assert {r["i"]: tuple(r["x"]) for r in twice.collect()} == {i: (a, 2 * a) for i, a in want.items()}
+
+
+def test_pagerank_over_a_layout(spark, scale_free):
+    e, v, n = scale_free
+    m = S.assemble(L.grid_layout(I.link_matrix(e), P.random_parts(v, 4), L.GridShape(2, 2)))
+    plain, placed = ({r["i"]: r["rank"] for r in I.pagerank(e, v, n, steps=3, spread=s).collect()} for s in (None, I.placed_operator(m)))
+    assert plain.keys() == placed.keys() and all(abs(plain[i] - placed[i]) < 1e-12 for i in plain)
+
+
 def test_edge_cases(spark):
     empty = spark.createDataFrame([], "i LONG, j LONG, v DOUBLE")
     v = X.vertices(empty, 5)

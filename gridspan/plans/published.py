@@ -32,6 +32,40 @@ def published_rows(path: Path = BASELINE) -> list[tuple[str, int, str, float]]:
     return rows
 
 
+EIGEN_LAYOUTS = ("1D-Block", "1D-Random", "1D-GP/HP", "1D-GP-MC", "2D-Block", "2D-Random", "2D-GP/HP", "2D-GP-MC")
+
+
+def published_eigen_rows(path: Path = BASELINE) -> list[tuple[str, int, str, float]]:
+    """(graph, p, layout, seconds) of the table of eigensolves; cells without a run are left out."""
+    rows: list[tuple[str, int, str, float]] = []
+    section = False
+    for line in path.read_text().splitlines():
+        if line.startswith("## "):
+            section = line.startswith("## 4.")
+        cells = [c.strip() for c in line.strip("|").split("|")]
+        if section and line.startswith("|") and len(cells) >= 11 and cells[1].replace(",", "").isdigit():
+            found = zip(EIGEN_LAYOUTS, cells[2:10], strict=True)
+            rows += [(cells[0].split(" (")[0], int(cells[1].replace(",", "")), name, float(cell)) for name, cell in found if cell not in ("–", "-", "", "n/a")]
+    return rows
+
+
+def published_eigen(spark: SparkSession) -> DataFrame:
+    return spark.createDataFrame(published_eigen_rows(), "graph STRING, p INT, layout STRING, seconds DOUBLE")
+
+
+def eigen_reduction(runs: DataFrame) -> DataFrame:
+    """graph, p, proposed, seconds_ours, seconds_other, cut: the two-constraint grid layout against the best of the others.
+
+    Where it has no run the structured grid layout is the proposed one; else that one is left out of the others.
+    """
+    ours = F.max(F.when(F.col("layout") == "2D-GP-MC", F.col("seconds")))
+    plain = F.max(F.when(F.col("layout") == PROPOSED, F.col("seconds")))
+    other = F.min(F.when(~F.col("layout").isin("2D-GP-MC", PROPOSED), F.col("seconds")))
+    per = runs.groupBy("graph", "p").agg(ours.alias("multi"), plain.alias("plain"), other.alias("seconds_other"))
+    mine = per.select("graph", "p", F.when(F.col("multi").isNull(), PROPOSED).otherwise("2D-GP-MC").alias("proposed"), F.coalesce("multi", "plain").alias("seconds_ours"), "seconds_other")
+    return mine.withColumn("cut", F.round((F.col("seconds_other") - F.col("seconds_ours")) / F.col("seconds_other"), 6))
+
+
 def published(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(published_rows(), "graph STRING, p INT, layout STRING, seconds DOUBLE")
 

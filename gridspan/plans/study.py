@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from ..operators.graph_parts import graph_parts, hypergraph_parts
 from ..operators.layout import GridShape, Layout, grid_layout, row_layout
 from ..operators.matrix import laplacian, vertices
-from ..operators.measures import measures
+from ..operators.measures import measures, nonzero_imbalance, vector_imbalance
 from ..operators.parts import block_parts, random_parts
 from ..operators.spmv import assemble, integer_vector, multiply_naive, product
 from ..session import LOOP_CONF, kept, settings
@@ -105,24 +105,37 @@ def spmv_study(graph: Graph, ps: tuple[int, ...] = (4, 16), methods: tuple[str,
     return graph.spark.createDataFrame(rows, "graph STRING, p INT, layout STRING, seconds DOUBLE")
 
 
-def eigen_study(graph: Graph, ps: tuple[int, ...] = (4,), methods: tuple[str, ...] = ("block", "random", "graph", "multi"), k: int = 10, tol: float = 1e-3, repeats: int = 2) -> DataFrame:
-    """graph, p, layout, mean seconds of solves, seconds in products and their share."""
+def eigen_study(graph: Graph, ps: tuple[int, ...] = (4,), methods: tuple[str, ...] = ("block", "random", "graph", "multi"), k: int = 10, tol: float = 1e-3, repeats: int = 2, rules: tuple[str, ...] = ("row", "grid")) -> DataFrame:
+    """graph, p, layout, mean seconds of solves, seconds in products, their share, and the balance of nonzeros and vector entries."""
     from ..operators.eigen import repeat_solve
     from ..operators.iterative import placed_operator
 
     lap = Graph(graph.spark, f"{graph.key}.lap", kept(graph.spark, ("laplacian", graph.key.replace("/", "_")), lambda: laplacian(graph.entries)), graph.n)
     rows = []
     for p in ps:
-        for rule in ("row", "grid"):
+        for rule in rules:
             for method in methods:
                 parts = graph.parts(method, p)
                 layout = row_layout(lap.entries, parts, p) if rule == "row" else grid_layout(lap.entries, parts, squarest(p))
                 m = assemble(layout)
                 mean, runs = repeat_solve(placed_operator(m), graph.vertices, repeats, k=k, tol=tol)
                 inside = sum(r.seconds_spmv for r in runs) / len(runs)
-                rows.append((graph.key.rsplit(":", 1)[-1], p, f"{rule}_{method}", mean, inside, inside / mean))
+                balance = (float(f(layout).first()[0]) for f in (nonzero_imbalance, vector_imbalance))
+                rows.append((graph.key.rsplit(":", 1)[-1], p, f"{rule}_{method}", runs[0].n_spmv, mean, inside, inside / mean, *balance))
                 m.release()
-    return graph.spark.createDataFrame(rows, "graph STRING, p INT, layout STRING, seconds DOUBLE, seconds_spmv DOUBLE, spmv_share DOUBLE")
+    return graph.spark.createDataFrame(rows, "graph STRING, p INT, layout STRING, n_spmv INT, seconds DOUBLE, seconds_spmv DOUBLE, spmv_share DOUBLE, nnz_imbalance DOUBLE, vector_imbalance DOUBLE")
+
+
+def reuse_study(graph: Graph, p: int, method: str = "graph", times: int = 3) -> DataFrame:
+    """graph, p, seconds of partitioning once, of a product over block rows and over the structured grid, and the products that pay for it."""
+    from .published import break_even
+
+    began = time.time()
+    fresh = graph_parts(graph.vertices, graph.entries, p) if method == "graph" else hypergraph_parts(graph.vertices, graph.entries, p)
+    fresh.write.format("noop").mode("overwrite").save()
+    t_part = time.time() - began
+    measured = [(f"{graph.key.rsplit(':', 1)[-1]}, p={p}", t_part, time_spmv(graph, "row", "block", p, times), time_spmv(graph, "grid", method, p, times))]
+    return break_even(graph.spark.createDataFrame(measured, "name STRING, t_part DOUBLE, t_base DOUBLE, t_ours DOUBLE"))
 
 
 def shuffle_cost(layout: Layout) -> DataFrame:

@@ -35,6 +35,23 @@ def reduction_excluding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return T.reduction(T.published(spark), exclude=("1D-GP/HP",))
 
 
+_EIGEN = "runs AS (SELECT * FROM (VALUES " + ", ".join(f"('{g}', {p}, '{n}', {s}::DOUBLE)" for g, p, n, s in T.published_eigen_rows()) + ") AS t(graph, p, layout, seconds))"
+
+
+@query(
+    "reduction_eigen",
+    with_ctes(
+        _EIGEN,
+        "o AS (SELECT graph, p, min(seconds) AS seconds_other FROM runs WHERE layout NOT IN ('2D-GP-MC', '2D-GP/HP') GROUP BY graph, p)",
+        "m AS (SELECT graph, p, arg_max(layout, layout = '2D-GP-MC') AS proposed, arg_max(seconds, layout = '2D-GP-MC') AS seconds_ours FROM runs WHERE layout IN ('2D-GP-MC', '2D-GP/HP') GROUP BY graph, p)",
+        select="SELECT graph, p, proposed, seconds_ours, seconds_other, round((seconds_other - seconds_ours) / seconds_other, 6) AS cut FROM m JOIN o USING (graph, p)",
+    ),
+)
+def reduction_eigen(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Published eigensolves: the two-constraint grid layout against the best other layout."""
+    return T.eigen_reduction(T.published_eigen(spark))
+
+
 _FACTORS = (1.0, 1.25, 1.5, 2.0, 3.0, 5.0, 10.0)
 
 
@@ -122,10 +139,10 @@ def w_layout_measures(spark: SparkSession, sf_dir: str) -> DataFrame:
     return layout_measures(g, 4).unionByName(layout_measures(g, 16)).unionByName(layout_measures(g, 64))
 
 
-@query("w_strong_measures", _measures_union(_cases(4) + _cases(16), (generators.rmat_sql(10), "n AS (SELECT 1024 AS n)", "vert AS (SELECT unnest(range(1024)) AS i)")))
+@query("w_strong_measures", _measures_union(_cases(4) + _cases(16) + _cases(64), (generators.rmat_sql(10), "n AS (SELECT 1024 AS n)", "vert AS (SELECT unnest(range(1024)) AS i)")))
 def w_strong_measures(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = _rmat(spark, 10)
-    return layout_measures(g, 4).unionByName(layout_measures(g, 16))
+    return layout_measures(g, 4).unionByName(layout_measures(g, 16)).unionByName(layout_measures(g, 64))
 
 
 def _rmat(spark: SparkSession, scale: int) -> Graph:
@@ -134,9 +151,12 @@ def _rmat(spark: SparkSession, scale: int) -> Graph:
     return Graph(spark, f"generated:rmat{scale}", kept(spark, ("rmat", scale), lambda: generators.rmat(spark, scale)), 1 << scale)
 
 
+WEAK_STEPS = ((8, 4), (10, 16), (12, 64))
+
+
 def _weak_sql() -> str:
     parts = []
-    for scale, p in ((8, 4), (10, 16)):
+    for scale, p in WEAK_STEPS:
         head = (generators.rmat_sql(scale), f"n AS (SELECT {1 << scale} AS n)", f"vert AS (SELECT unnest(range({1 << scale})) AS i)")
         parts.append(f"SELECT {scale} AS scale, * FROM ({_measures_union(_cases(p), head)})")
     return " UNION ALL ".join(parts)
@@ -146,7 +166,7 @@ def _weak_sql() -> str:
 def w_weak_measures(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Graph and parts grow by four together."""
     out = None
-    for scale, p in ((8, 4), (10, 16)):
+    for scale, p in WEAK_STEPS:
         row = layout_measures(_rmat(spark, scale), p).select(F.lit(scale).alias("scale"), "*")
         out = row if out is None else out.unionByName(row)
     return out

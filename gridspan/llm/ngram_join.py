@@ -233,8 +233,8 @@ class Forest:
         return x[keep], y[keep]
 
 
-#: Members of a block of a large bucket, and rows of a pivot from which on its buckets are dealt one by one.
-BLOCK = 2048
+#: Members of a bucket that one task holds, and rows of a pivot that go to one task; beyond them both are split.
+BLOCK, PIVOT_ROWS = 1 << 16, 1 << 20
 #: Rows that a task joins at once at least, so that small buckets share their cost.
 HELD_ROWS = 50_000
 
@@ -358,7 +358,7 @@ def in_cells(located: DataFrame, size: str) -> DataFrame:
     own = F.pmod(F.xxhash64("node", F.lit(17)), blocks)
     cells = F.transform(F.sequence(F.lit(0).cast("long"), blocks - 1), lambda c: F.xxhash64("token", F.least(own, c), F.greatest(own, c)))
     split = located.withColumn("token", F.explode(F.when(blocks <= 1, F.array("token")).otherwise(cells)))
-    share = F.when((F.col("rows") > BLOCK) | (F.col(size) > BLOCK), F.pmod(F.xxhash64("token", F.lit(23)), F.lit(1 << 20))).otherwise(F.lit(-1))
+    share = F.when((F.col("rows") > PIVOT_ROWS) | (F.col(size) > BLOCK), F.pmod(F.xxhash64("token", F.lit(23)), F.lit(1 << 20))).otherwise(F.lit(-1))
     return split.withColumn("share", share)
 
 

@@ -67,6 +67,7 @@ def test_equals_all_pairs(spark, family):
 
 def test_large_buckets_are_split(spark, family, monkeypatch):
     monkeypatch.setattr(ngram_join, "BLOCK", 3)
+    monkeypatch.setattr(ngram_join, "PIVOT_ROWS", 5)
     df = spark.createDataFrame(family, "doc_id long, text string").repartition(4)
     assert result(ngram_join.joined(df)) == brute(family)
 

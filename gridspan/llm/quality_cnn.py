@@ -1,8 +1,8 @@
 """Quality classification by a convolutional network over bytes, in NumPy.
 
-The bytes of a whole text are read in overlapping chunks; in each chunk, windows of 8 bytes at a
-stride of 2 meet learned filters. A filter's answer is a sum of learned table entries, one for
-each pair of bytes and place. Each filter's answers are rectified and max-pooled within the chunk;
+The bytes of a whole text are read in overlapping chunks; in each chunk, a window of 8 bytes at every
+byte meets learned filters. A filter's answer is a sum of learned table entries, one for each pair
+of bytes and place; pairs that no learning text holds add nothing. Each filter's answers are rectified and max-pooled within the chunk;
 over the chunks their maximum and mean are combined by a logistic layer into one probability.
 
 Defined cases: null texts are empty; an empty text is one chunk of padding; learning leaves out
@@ -24,53 +24,36 @@ from .common import small_batches, text_slices, trimmed
 
 #: Bound of the learning sample; bytes of a text that one training step reads (chunks drawn at random).
 SAMPLE_DOCS, EPOCHS, BATCH, TRAIN_CHUNKS = 3_000, 6, 32, 6
-WINDOW, STRIDE, CHUNK, FILTERS, CLASSES = 8, 2, 512, 12, 64
-#: Chunks overlap by this many bytes, so that no window is lost between them.
-OVERLAP = WINDOW
+WINDOW, CHUNK, FILTERS, PAIRS = 8, 512, 12, 1 << 16
+#: First windows of successive chunks lie so far apart: chunks overlap by a window, so that none is lost between them.
+STEP = CHUNK - WINDOW
+#: Windows that meet the filters at once, whole chunks of them: bounds what one long text holds.
+AT_ONCE = 128 * STEP
 SCORED = "doc_id long, score double"
 
 
-def byte_classes() -> np.ndarray:
-    """Byte to one of 64 classes: letters without case, digits and signs by themselves, other bytes in few groups."""
-    table = np.full(256, 0, np.int64)
-    for k in range(256):
-        c = chr(k)
-        if c.isascii() and c.isalpha():
-            table[k] = 1 + ord(c.lower()) - 97 if c.islower() else 27
-        elif c.isascii() and c.isdigit():
-            table[k] = 28
-        elif k in (9, 10, 13, 32):
-            table[k] = 29 if k == 32 else 30
-        elif 33 <= k < 127:
-            table[k] = 31 + (k - 33) % 31
-        elif k >= 128:
-            table[k] = 62
-        else:
-            table[k] = 63
-    return table
+def byte_pairs(data: np.ndarray) -> np.ndarray:
+    """The pair of bytes from each place of a text on, which is padded with zeros to one window at least."""
+    c = data.astype(np.uint16)
+    if len(c) < WINDOW:
+        c = np.concatenate([c, np.zeros(WINDOW - len(c), np.uint16)])
+    return (c[:-1] << 8) | c[1:]
 
 
-CLASS = byte_classes().astype(np.uint16)
-
-
-def windows(data: np.ndarray) -> np.ndarray:
-    """Class pairs of each window of a text (padded to one window at least): array of (windows, WINDOW / 2)."""
-    c = CLASS[data]
-    short = max(WINDOW - len(c), (len(c) - WINDOW) % STRIDE if len(c) > WINDOW else 0)
-    if short:
-        c = np.concatenate([c, np.full(short, 63, np.uint16)])
-    pair = c[0::2] * np.uint16(CLASSES) + c[1::2]  # stride and pair are both 2 bytes
-    return np.lib.stride_tricks.sliding_window_view(pair, WINDOW // 2)
+def windows(slots: np.ndarray) -> np.ndarray:
+    """Slots of the pairs in each window, as a view: (windows, WINDOW / 2)."""
+    return np.lib.stride_tricks.sliding_window_view(slots, WINDOW - 1)[:, ::2]
 
 
 def chunk_cuts(n: int) -> np.ndarray:
     """First window of each chunk."""
-    return np.arange(0, n, (CHUNK - OVERLAP) // STRIDE)
+    return np.arange(0, n, STEP)
 
 
 @dataclass
 class Network:
-    table: np.ndarray  # (places, class pairs, filters)
+    slot: np.ndarray  # byte pair to its slot; 0 if no learning text holds it
+    table: np.ndarray  # (places, slots, filters)
     bias: np.ndarray
     out: np.ndarray  # weights of maxima and means, then the constant
     constant: float | None = None
@@ -83,8 +66,9 @@ class Network:
 
     def pooled(self, data: np.ndarray) -> np.ndarray:
         """Maxima of all chunks of one text: (chunks, filters)."""
-        w = windows(data)
-        return np.maximum.reduceat(self.answers(w), chunk_cuts(len(w)), axis=0)
+        w = windows(self.slot[byte_pairs(data)])
+        parts = (w[lo : lo + AT_ONCE] for lo in range(0, len(w), AT_ONCE))
+        return np.concatenate([np.maximum.reduceat(self.answers(part), chunk_cuts(len(part)), axis=0) for part in parts])
 
     def probability(self, pooled: np.ndarray) -> float:
         if self.constant is not None:
@@ -93,33 +77,45 @@ class Network:
         return float(1 / (1 + np.exp(-np.clip(z, -30, 30))))
 
 
-def fresh(rng: np.random.Generator) -> Network:
-    table = rng.normal(0, 0.1, (WINDOW // 2, CLASSES * CLASSES, FILTERS)).astype(np.float32)
-    return Network(table, np.full(FILTERS, 0.1, np.float32), rng.normal(0, 0.3, 2 * FILTERS + 1))
+def fresh(rng: np.random.Generator, pairs: list[np.ndarray]) -> Network:
+    """Random entries for the pairs that occur; slot 0, of all others, stays zero."""
+    slot = np.zeros(PAIRS, np.uint16)
+    for each in pairs:
+        slot[each] = 1
+    found = np.flatnonzero(slot)[: PAIRS - 1]  # byte 255 is in no text, so all pairs that occur have a slot
+    slot[found] = np.arange(1, len(found) + 1)
+    table = rng.normal(0, 0.1, (WINDOW // 2, len(found) + 1, FILTERS)).astype(np.float32)
+    table[:, 0] = 0
+    return Network(slot, table, np.full(FILTERS, 0.1, np.float32), rng.normal(0, 0.3, 2 * FILTERS + 1))
 
 
 def fit(texts: list[str], labels: list[int], seed: int = 3) -> Network:
     """Stochastic gradient steps (adaptive rates) on the logistic loss; a last pass refits the constant."""
     rng = np.random.default_rng(seed)
     y = np.array(labels, float)
-    net = fresh(rng)
     if len(y) < 40 or y.min() == y.max():
+        net = fresh(rng, [])
         net.constant = float(y.mean()) if len(y) else 1.0
         return net
-    seen = [windows(np.frombuffer(t.encode(), np.uint8)) for t in texts]
+    pairs = [byte_pairs(np.frombuffer(t.encode(), np.uint8)) for t in texts]
+    net = fresh(rng, pairs)
+    seen = [windows(net.slot[each]) for each in pairs]
     weight = np.where(y == 1, 0.5 / max(y.mean(), 1e-3), 0.5 / max(1 - y.mean(), 1e-3))  # both kinds weigh the same while filters form
-    square = [np.full_like(net.table, 1e-6), np.full_like(net.bias, 1e-6), np.full_like(net.out, 1e-6)]
+    first = np.arange(WINDOW // 2) * net.table.shape[1]  # of each place, in the flat table
+    square = [np.full(net.table.size, 1e-6, np.float32), np.full_like(net.bias, 1e-6), np.full_like(net.out, 1e-6)]
     for epoch in range(EPOCHS):
         rate = 0.05 * 0.6**epoch
         order = rng.permutation(len(y))
         for lo in range(0, len(order), BATCH):
-            g_table, g_bias, g_out = np.zeros_like(net.table), np.zeros_like(net.bias), np.zeros_like(net.out)
+            g_bias, g_out = np.zeros_like(net.bias), np.zeros_like(net.out)
+            hits: list[np.ndarray] = []  # entries of the table that answered, with their gradients
+            pulls: list[np.ndarray] = []
             for i in order[lo : lo + BATCH]:
                 w = seen[i]
                 cuts = chunk_cuts(len(w))
                 if len(cuts) > TRAIN_CHUNKS:
                     cuts = np.sort(rng.choice(cuts, TRAIN_CHUNKS, replace=False))
-                parts = [w[a : a + (CHUNK - OVERLAP) // STRIDE] for a in cuts]
+                parts = [w[a : a + STEP] for a in cuts]
                 z = [net.answers(p) for p in parts]
                 top = np.stack([a.max(axis=0) for a in z])
                 where = [a.argmax(axis=0) for a in z]
@@ -132,10 +128,13 @@ def fit(texts: list[str], labels: list[int], seed: int = 3) -> Network:
                 back *= top > 0
                 for part, at, b in zip(parts, where, back, strict=True):
                     g_bias += b
-                    hit = part[at]  # (filters, places)
-                    for k in range(hit.shape[1]):
-                        g_table[k][hit[:, k], np.arange(FILTERS)] += b
-            for value, grad, sq in zip((net.table, net.bias, net.out), (g_table, g_bias, g_out), square, strict=True):
+                    hits.append(((first + part[at]) * FILTERS + np.arange(FILTERS)[:, None]).ravel())
+                    pulls.append(np.repeat(b, len(first)))
+            entry, inverse = np.unique(np.concatenate(hits), return_inverse=True)
+            g_table = np.bincount(inverse, np.concatenate(pulls)).astype(np.float32)
+            square[0][entry] += g_table**2
+            net.table.reshape(-1)[entry] -= rate * g_table / np.sqrt(square[0][entry])
+            for value, grad, sq in zip((net.bias, net.out), (g_bias, g_out), square[1:], strict=True):
                 sq += grad**2
                 value -= rate * grad / np.sqrt(sq)
     pooled = [net.pooled(np.frombuffer(t.encode(), np.uint8)) for t in texts]

@@ -74,6 +74,17 @@ def test_whole_text_is_read():
     assert net.probability(net.pooled(raw)) < net.probability(net.pooled(clean))
 
 
+def test_every_byte_and_place_counts(monkeypatch):
+    net = quality_cnn.fit(["fine text here", "### %%% $$$"] * 40, [1, 0] * 40)
+    raw = np.frombuffer(("fine text here " * 300 + "###" + " text fine" * 300).encode(), np.uint8)
+    whole = net.pooled(raw)
+    monkeypatch.setattr(quality_cnn, "AT_ONCE", 2 * quality_cnn.STEP)
+    assert (net.pooled(raw) == whole).all() and len(whole) == -(-(len(raw) - quality_cnn.WINDOW + 1) // quality_cnn.STEP)
+    # bytes that no learning text holds add nothing, whatever they are; capitals and digits are bytes of their own
+    strange = [net.pooled(np.frombuffer(t.encode(), np.uint8)).max(axis=0) for t in ("\u6f22\u5b57" * 20, "\u043f\u0440" * 20, "QWZ0" * 20)]
+    assert all(np.array_equal(s, np.maximum(net.bias, 0)) for s in strange)
+
+
 def test_isotonic_steps_rise():
     rng = np.random.default_rng(1)
     x = rng.random(300)

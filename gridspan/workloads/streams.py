@@ -30,11 +30,22 @@ def stream_place(spark: SparkSession, sf_dir: str) -> DataFrame:
     return T.run_to_end(placed).groupBy((F.col("part") % GRID.p_r).alias("row_coordinate")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("stream_imbalance", "SELECT date_trunc('day', ts) AS start, count(*) AS edges FROM events GROUP BY 1")
+_ROW = f"CAST(((({mix_sql('i', 42)}) * {GRID.p}) >> 31) % {GRID.p_r} AS INTEGER)"
+
+
+@query(
+    "stream_imbalance",
+    with_ctes(
+        _EDGES,
+        f"c AS (SELECT date_trunc('day', ts) AS start, {_ROW} AS q, count(*) AS n FROM edges GROUP BY 1, 2)",
+        select=f"SELECT start, CAST(sum(n) AS BIGINT) AS edges, round(max(n) * {GRID.p_r} / sum(n), 6) AS imbalance FROM c GROUP BY start",
+    ),
+)
 def stream_imbalance(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Edges of each day, from the windowed state; every window is emitted in complete mode."""
+    """Edges of each day and their imbalance over grid rows, from the windowed state in complete mode."""
     placed = T.place_stream(T.edges_of(T.event_stream(spark, sf_dir)), _parts(spark, sf_dir), GRID)
-    return T.run_to_end(T.windowed_imbalance(placed, GRID.p), "complete").select(F.col("start").cast("timestamp_ntz").alias("start"), "edges")
+    rows = placed.withColumn("part", F.col("part") % GRID.p_r)
+    return T.run_to_end(T.windowed_imbalance(rows, GRID.p_r), "complete").select(F.col("start").cast("timestamp_ntz").alias("start"), "edges", "imbalance")
 
 
 @query(

@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
+import os
+from collections import Counter
+
+import duckdb
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from gridspan.sources import nearest as N
+from gridspan.workloads import QUERIES, SQL
 
 
 def _cosine_ranking(rows, k):
@@ -52,3 +58,23 @@ def test_nearest_of_few(spark):
     assert {tuple(r) for r in N.nearest(few, 8).collect()} == {(5, 2, 1), (2, 5, 1)}
     assert N.nearest(few.where("vec_id < 0"), 8).count() == 0
     assert few.where(F.col("vec_id") == 5).transform(N.nearest, 8).count() == 0
+
+
+READERS = ("blocks_profile", "break_even", "join_anti", "mesh_profile", "performance_profile", "pivot_runs", "reduction_eigen", "reduction_excluding", "reduction_summary", "reduction_table", "rmat_profile", "strong_scaling")
+
+
+def _typed(row):
+    return tuple(round(float(x), 6) if isinstance(x, float) or hasattr(x, "as_tuple") else x for x in row)
+
+
+@pytest.mark.parametrize("name", READERS)
+def test_query_reads_a_given_table(spark, sf_dir, name):
+    """Its result is that of its SQL, and follows from rows that Spark reads."""
+    con = duckdb.connect()
+    for t in ("orders", "lineitem", "customer"):
+        path = f"{sf_dir}/{t}.parquet"
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{path + '/*.parquet' if os.path.isdir(path) else path}')")
+    got = QUERIES[name](spark, sf_dir)
+    assert got.inputFiles()
+    rows = [_typed(r) for r in got.collect()]
+    assert rows and Counter(rows) == Counter(_typed(r) for r in con.execute(SQL[name]).fetchall())

@@ -10,6 +10,10 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from gridspan.operators import layout as L
+from gridspan.operators import measures as M
+from gridspan.plans.study import Graph, squarest
+from gridspan.sources import generators, graphs
 from gridspan.sources import nearest as N
 from gridspan.workloads import QUERIES, SQL
 
@@ -78,3 +82,24 @@ def test_query_reads_a_given_table(spark, sf_dir, name):
     assert got.inputFiles()
     rows = [_typed(r) for r in got.collect()]
     assert rows and Counter(rows) == Counter(_typed(r) for r in con.execute(SQL[name]).fetchall())
+
+
+@pytest.mark.parametrize("rule,method", [("row", "block"), ("row", "random"), ("grid", "block"), ("grid", "random"), ("edge", "random")])
+def test_measures_by_masks_and_rules(spark, rule, method):
+    """Joins give the same layout as rules on ids; routes counted one by one give the same measures as masks. 64 parts use the sign bit."""
+    e = generators.rmat_directed(spark, 8, 4).where("i % 3 <> 1").distinct().withColumn("v", F.lit(1.0)).cache()  # not symmetric
+    g = Graph(spark, f"test:{rule}{method}", e, 256)
+    for p in (16, 64):
+        fast = L.edge_random_layout(e, g.vertices, p) if rule == "edge" else g.layout(rule, method, p)
+        slow = fast if rule == "edge" else (L.row_layout if rule == "row" else lambda *a: L.grid_layout(a[0], a[1], squarest(p)))(e, g.parts(method, p), p)
+        assert "Join" not in fast.placed._jdf.queryExecution().optimizedPlan().toString()
+        assert Counter(map(tuple, fast.placed.select("i", "j", "part").collect())) == Counter(map(tuple, slow.placed.select("i", "j", "part").collect()))
+        want = M.max_messages(slow).first().asDict() | M.total_volume(slow).first().asDict()
+        assert {k: v for k, v in M.measures(fast).first().asDict().items() if k in want} == want
+
+
+def test_pairs_are_kept_once(spark, sf_dir):
+    """The graph of documents and tokens was kept in both directions."""
+    e = graphs.entries(spark, sf_dir, "doc_token")
+    kept = spark.read.parquet(*{f.rsplit("/", 1)[0] for f in e.inputFiles()})
+    assert kept.columns == ["i", "j"] and 2 * kept.count() == e.count()

@@ -103,3 +103,18 @@ def test_pairs_are_kept_once(spark, sf_dir):
     e = graphs.entries(spark, sf_dir, "doc_token")
     kept = spark.read.parquet(*{f.rsplit("/", 1)[0] for f in e.inputFiles()})
     assert kept.columns == ["i", "j"] and 2 * kept.count() == e.count()
+
+
+def test_coarsest_graph_comes_as_arrays(spark, monkeypatch):
+    """The driver held every edge of the coarsest graph as a row object; ties followed the order of tasks."""
+    from gridspan.operators import graph_parts as G
+
+    e = generators.rmat(spark, 8, 4).cache()
+    v = Graph(spark, "test:coarse", e, 256).vertices
+    w = G.vertex_weights(v, "multi")
+    monkeypatch.setattr("pyspark.sql.classic.dataframe.DataFrame.toPandas", None)
+    ids, weight, src, dst, value = G._arrays(w, e, 2)
+    assert ids.tolist() == list(range(256)) and weight.shape == (256, 2) and len(src) == len(dst) == len(value) == e.count()
+    assert set(zip(ids[src].tolist(), ids[dst].tolist(), strict=True)) == {(r["i"], r["j"]) for r in e.collect()}
+    first, again = ({tuple(r) for r in G._coarsest(x, w, 4, [90.0, 2.0 * e.count() / 4]).collect()} for x in (e, e.repartition(7, "j")))
+    assert first == again and len(first) == 256

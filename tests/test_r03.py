@@ -79,3 +79,11 @@ def test_blocked_product_of_odd_shapes(odd, spark):
     assert {i: y for i, y in found.items() if y} == _values(S.multiply_naive(odd.entries, some))  # rows without a given entry sum up to 0
     none = odd.entries.limit(0)
     assert S.multiply(L.grid_layout(none, odd.parts("random", 4), L.GridShape(2, 2), rule=odd.rule("random", 4)), x, "blocked").count() == 0
+
+
+def test_nonzeros_are_exchanged_once(odd):
+    """They were merged by groups between two exchanges before they lay at their parts."""
+    m = P.assemble_packed(odd.entries, odd.part_array("random", 4), 4, L.GridShape(2, 2))
+    plan = m.placed._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Exchange") == 1 and "FlatMapGroupsInArrow" not in plan
+    m.release()
